@@ -5,7 +5,7 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from . import chat, embeddings, html, jaccard, mixing, sharding, toxicity
+from . import bpe, chat, embeddings, html, jaccard, lempel_ziv, mixing, sharding, token_files, toxicity
 from .common import table
 
 
@@ -32,6 +32,14 @@ def op5_jaccard(spark: SparkSession, sf_dir: str) -> DataFrame:
     return jaccard.classes(table(spark, sf_dir, "documents"))
 
 
+def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from delaywatch import _tokenizer_assets
+
+    docs = table(spark, sf_dir, "documents")
+    folder = token_files.write(docs, _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
+    return token_files.read(spark, folder).withColumnRenamed("key", "doc_id")
+
+
 def op7_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     mixed = mixing.balance(table(spark, sf_dir, "documents"))
     return mixed.select("doc_id", "size", "source_size", "target", (F.col("copies") * F.col("size")).alias("taken"))
@@ -41,5 +49,16 @@ def op8_embeddings(spark: SparkSession, sf_dir: str) -> DataFrame:
     return embeddings.link(table(spark, sf_dir, "embeddings"))
 
 
-QUERIES = {f.__name__: f for f in (op1_sharding, op2_toxicity, op3_chat, op4_html, op5_jaccard, op7_mixing, op8_embeddings)}
+def op9_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from delaywatch import _tokenizer_assets
+
+    docs = table(spark, sf_dir, "documents")
+    return bpe.code(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
+
+
+def op10_lempel_ziv(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return lempel_ziv.compare_edits(table(spark, sf_dir, "documents"))
+
+
+QUERIES = {f.__name__: f for f in (op1_sharding, op2_toxicity, op3_chat, op4_html, op5_jaccard, op6_token_files, op7_mixing, op8_embeddings, op9_bpe, op10_lempel_ziv)}
 ORACLE_SQL: dict[str, str] = {}
