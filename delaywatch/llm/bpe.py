@@ -165,7 +165,7 @@ def code(docs: DataFrame, rank_file: str, pattern: str, text: str = "text", keep
     it and run the same merges for the others. Null texts are empty. Columns to keep may have any names."""
     ranks = load_ranks(rank_file)
     spark = docs.sparkSession
-    table = {r.word: np.array(r.ids, "<u4").tobytes() for r in frequent_words(docs, ranks, pattern, text).toLocalIterator()}
+    table = {r.word: np.array(r.ids, "<u4").tobytes() for r in frequent_words(docs, ranks, pattern, text).collect()}  # TABLE_WORDS rows at most
     shared = spark.sparkContext.broadcast((ranks, table))
     rows = docs.select(*[F.col(c).alias(f"keep_{i}") for i, c in enumerate(keep)], F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))
     kept = [f for f in rows.schema.fields if f.name != "x"]

@@ -153,8 +153,8 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     rows = docs.select(F.col(key).alias("k"), F.col(text).alias("x")).where("x is not null").join(F.broadcast(chosen), "k")  # 2 * per_class rows at most
     part = F.pmod(F.xxhash64("k", F.lit("part")), F.lit(calibrate)) == 0
     spread = F.split(F.lower("x"), r"[^\p{L}\p{N}]+")
-    counts = rows.where(~part).select("y", F.explode(spread).alias("w")).where("w <> ''").groupBy("w").agg(F.sum(1 - F.col("y")), F.sum("y"))
-    model = estimate((w, a, b) for w, a, b in counts.toLocalIterator())
+    counts = rows.where(~part).select("y", F.explode(spread).alias("w")).where("w <> ''").groupBy("w").agg(F.sum(1 - F.col("y")).alias("a"), F.sum("y").alias("b")).toArrow()
+    model = estimate(zip(*(counts[c].to_pylist() for c in ("w", "a", "b"))))
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def features(batches: Iterator) -> Iterator:
