@@ -282,5 +282,6 @@ def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", page
         texts = [extract(t, wrapper, different) for t in trees]
         return pd.DataFrame({"k": group["k"], "u": group["u"], "text": texts, "n_chars": list(map(len, texts))})
 
-    done = rows.groupBy("host", "b").applyInPandas(run, f"k {kind}, u string, text string, n_chars long")
+    # One key of both, so that no plan deals the pages out by host alone.
+    done = rows.withColumn("g", F.concat_ws("#", "host", "b")).groupBy("g").applyInPandas(run, f"k {kind}, u string, text string, n_chars long")
     return done.select(F.col("k").alias(key), F.col("u").alias(url), "text", "n_chars")

@@ -13,7 +13,7 @@ from .common import connected_components, materialize
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 #: Tokens that a range of the token index holds on average.
-RANGE_TOKENS = 500_000
+RANGE_TOKENS = 1_000_000
 #: Global orders of the tokens. All put tokens of one text first; then the first goes by frequency, the others by hash.
 ORDERS = 3
 #: Texts of a group that a task compares at a time.
@@ -38,7 +38,7 @@ def shingles(text: str | None, n: int, memo: dict[bytes, int]) -> tuple[int, np.
     if not found:
         return 0, np.zeros(0, np.uint64)
     whole = xxhash.xxh3_64_intdigest(b" ".join(found))
-    if len(memo) > 300_000:
+    if len(memo) > 100_000:
         memo.clear()
     if len(found) < n:
         return whole, np.array([xxhash.xxh3_64_intdigest(b"\x00" + b" ".join(found))], np.uint64)
@@ -86,9 +86,8 @@ def index_tokens(docs: DataFrame, n: int, bits: int, key: str, text: str) -> Dat
             cuts = np.flatnonzero(np.r_[True, top[1:] != top[:-1]]) if len(top) else np.zeros(0, int)
             out = []
             for i, j in zip(cuts, np.r_[cuts[1:], len(top)]):
-                part = of[i:j]
-                starts = np.flatnonzero(np.r_[True, part[1:] != part[:-1]])
-                out.append((0, int(top[i]), task, low[i:j].tobytes(), (part[starts] + first).astype("<u4").tobytes(), np.diff(np.r_[starts, j - i]).astype("<u4").tobytes()))
+                each = np.bincount(of[i:j], minlength=len(lens))  # tokens of each text since the last flush
+                out.append((0, int(top[i]), task, low[i:j].tobytes(), int(first).to_bytes(4, "little"), each.astype("u1" if each.max() < 256 else "<u4").tobytes()))
             tokens, lens, held = [], [], 0
             yield pd.DataFrame(out, columns=["kind", "range", "task", "a", "b", "c"])
 
@@ -104,7 +103,7 @@ def index_tokens(docs: DataFrame, n: int, bits: int, key: str, text: str) -> Dat
                     tokens.append(found)
                     lens.append(len(found))
                     held += len(found)
-                    if held > 4_000_000:
+                    if held > 1_000_000:
                         yield from flush()
             table = pd.DataFrame(rows, columns=["k", "whole", "n"])
             missing = table["k"].isna().to_numpy()
@@ -121,7 +120,11 @@ def shared_tokens(group):
     import pandas as pd
 
     low = [np.frombuffer(a, "<u4") for a in group["a"]]
-    of = [np.repeat(np.frombuffer(b, "<u4"), np.frombuffer(c, "<u4")) for b, c in zip(group["b"], group["c"])]
+    of = []
+    for x, b, c in zip(low, group["b"], group["c"]):
+        each = np.frombuffer(c, "u1")
+        each = each if each.sum() == len(x) and len(c) else np.frombuffer(c, "<u4")
+        of.append(np.repeat(np.arange(len(each), dtype=np.int64) + int.from_bytes(b, "little"), each))
     row = np.repeat(np.arange(len(low)), [len(x) for x in low])
     low, of = np.concatenate(low), np.concatenate(of)
     order = np.argsort(low, kind="stable")
@@ -176,7 +179,7 @@ def prefixes(percent: int):
     def run(batches):
         import pandas as pd
 
-        for b in batches:
+        for b in (batch.iloc[i : i + 256] for batch in batches for i in range(0, len(batch), 256)):
             vertex, order, token = [], [], []
             for v, n, t, d in zip(b["v"], b["n"], b["tokens"], b["df"]):
                 t, d = np.frombuffer(t, "<u8"), np.frombuffer(d, "<u2")

@@ -36,7 +36,7 @@ def op6_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from delaywatch import _tokenizer_assets
 
     docs = table(spark, sf_dir, "documents")
-    folder = token_files.write(docs, _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2)
+    folder = token_files.write(docs, _tokenizer_assets.path("byte_bpe_50k.json"), end_id=2, pattern=_tokenizer_assets.PATTERN)
     return token_files.read(spark, folder).withColumnRenamed("key", "doc_id")
 
 

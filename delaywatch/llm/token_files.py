@@ -1,6 +1,7 @@
 """Token ids in binary shards with a minimal perfect hash index from keys to offsets.
 
-A shard `name.ids` is the raw ids, little-endian unsigned 32-bit, document after document. Its index `name.mph` is:
+A shard `name.ids` is the raw ids, document after document: little-endian unsigned numbers of 16 bits where the
+tokenizer and the end id need no more, else of 32 bits; the manifest says which. Its index `name.mph` is:
 magic, version, keys, levels; for each level its bits; the rank of each 512-bit block; then for each slot the
 fingerprint (32 bits), the ordinal of the first document of the key (32 bits); the first id of each document (64 bits, one more
 than documents); the keys in file order with a byte that tells nulls. A null key is indexed as one key."""
@@ -154,11 +155,39 @@ def encoder(path: str):
     return t
 
 
-#: Tokenizers write texts of more characters in pieces of a batch of their own, so that memory stays bounded.
-BATCH_CHARS = 2_000_000
+#: Characters that are encoded at a time (more if one text is longer), and encodings of words that a task remembers.
+BATCH_CHARS, MEMO = 300_000, 250_000
 
 
-def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, folder: str | None = None, key: str = "doc_id", text: str = "text", shard_rows: int = 20_000) -> str:
+class Words:
+    """Encodes texts by the tokenizers library, each distinct word once; for tokenizers that encode the matches of
+    `pattern` apart from each other, as byte-level BPE does. Without a pattern, whole texts go through the library."""
+
+    def __init__(self, path: str, pattern: str | None, end_id: int | None):
+        import os
+
+        import regex
+
+        os.environ["TOKENIZERS_PARALLELISM"] = "false"
+        self.library, self.memo = encoder(path), {}
+        self.cut = regex.compile(pattern).findall if pattern else None
+        self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
+        self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
+
+    def ids(self, texts: list[str]) -> list[bytes]:
+        if not self.cut:
+            return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
+        if len(self.memo) > MEMO:
+            self.memo.clear()
+        memo, parts = self.memo, [self.cut(x) for x in texts]
+        new = list(set().union(*parts).difference(memo))
+        for i in range(0, len(new), 5000):
+            found = self.library.encode_batch_fast(new[i : i + 5000], add_special_tokens=False)
+            memo.update(zip(new[i : i + 5000], (np.array(e.ids, self.kind).tobytes() for e in found)))
+        return [b"".join(map(memo.__getitem__, p)) for p in parts]
+
+
+def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, pattern: str | None = None, folder: str | None = None, key: str = "doc_id", text: str = "text", shard_rows: int = 20_000) -> str:
     """Write all documents as shards in ascending key order (null first); returns the folder.
 
     One shuffle deals the rows into ranges of (key, hash of the text); each task encodes its range and writes one shard
@@ -166,7 +195,8 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, folder: str |
     of each, so that files of lost executors are never read. The folder is in a file system that pyarrow reaches
     from executors; by default it's a new one in the shared folder. `tokenizer` is a file of the tokenizers library on all
     executors. Null texts are empty; end_id (None: nothing) ends each document; repeated rows and keys stay, in order of
-    hash. Texts are encoded whole. No rows give a manifest without shards."""
+    hash. Texts are encoded whole, word by word where `pattern`
+    says what the tokenizer takes for a word. No rows give a manifest without shards."""
     spark: SparkSession = docs.sparkSession
     folder = folder or new_path(spark, "tokens")
     rows = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))
@@ -178,7 +208,8 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, folder: str |
 
         fs, at = storage(folder)
         fs.create_dir(at, recursive=True)
-        name, t = uuid.uuid4().hex, encoder(tokenizer)
+        name, t = uuid.uuid4().hex, Words(tokenizer, pattern, end_id)
+        width = int(t.kind[2])
         keys, missing, lens, first, out = [], [], [], None, None
         for b in batches:
             null = b["k"].isna().to_numpy()
@@ -189,10 +220,10 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, folder: str |
                 while j < len(texts) and (j == i or chars + len(texts[j]) <= BATCH_CHARS):
                     chars += len(texts[j])
                     j += 1
-                found = [e.ids + ([] if end_id is None else [end_id]) for e in t.encode_batch_fast(texts[i:j], add_special_tokens=False)]
+                found = [ids + t.end for ids in t.ids(texts[i:j])]
                 out = out or fs.open_output_stream(f"{at}/{name}.ids")
-                out.write(np.concatenate([np.array(f, "<u4") for f in found]).tobytes())
-                lens += map(len, found)
+                out.write(b"".join(found))
+                lens += [len(f) // width for f in found]
                 i = j
             keys.append(plain)
             missing.append(null)
@@ -204,13 +235,13 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, folder: str |
         starts = np.r_[0, np.cumsum(np.array(lens, np.int64))]
         with fs.open_output_stream(f"{at}/{name}.mph") as f:
             f.write(dump(np.concatenate(keys), np.concatenate(missing), starts))
-        yield pd.DataFrame({"name": [name], "low": pd.array([first[0]], "Int64"), "h": [first[1]], "docs": [len(lens)], "ids": [int(starts[-1])]})
+        yield pd.DataFrame({"name": [name], "low": pd.array([first[0]], "Int64"), "h": [first[1]], "docs": [len(lens)], "ids": [int(starts[-1])], "bits": [8 * width]})
 
-    found = materialize(rows.mapInPandas(run, "name string, low long, h long, docs long, ids long"), "manifest").collect()  # a row for each shard
+    found = materialize(rows.mapInPandas(run, "name string, low long, h long, docs long, ids long, bits int"), "manifest").collect()  # a row for each shard
     found.sort(key=lambda r: (r.low is not None, r.low or 0, r.h))
     lines, start = [], 0
     for r in found:
-        lines.append(json.dumps({"name": r.name, "low": r.low, "docs": r.docs, "ids": r.ids, "start": start}))
+        lines.append(json.dumps({"name": r.name, "low": r.low, "docs": r.docs, "ids": r.ids, "bits": r.bits, "start": start}))
         start += r.ids
     fs, at = storage(folder)
     fs.create_dir(at, recursive=True)
@@ -235,14 +266,15 @@ def read(spark: SparkSession, folder: str, payload: bool = False) -> DataFrame:
     kind = "key long, start long, n_tokens long, ids_crc32 long" + ", ids binary" * payload
     if not shards:
         return spark.createDataFrame([], kind)
-    rows = spark.createDataFrame([(s["name"], s["start"]) for s in shards], "name string, start long").repartition(len(shards), "name")
+    rows = spark.createDataFrame([(s["name"], s["start"], s["bits"]) for s in shards], "name string, start long, bits int").repartition(len(shards), "name")
 
     def run(batches):
         import pandas as pd
 
         fs, at = storage(folder)
         for b in batches:
-            for name, base in zip(b["name"], b["start"]):
+            for name, base, bits in zip(b["name"], b["start"], b["bits"]):
+                width = bits // 8
                 with fs.open_input_stream(f"{at}/{name}.mph") as f:
                     index = Index(f.read())
                 n = len(index.keys)
@@ -253,13 +285,13 @@ def read(spark: SparkSession, folder: str, payload: bool = False) -> DataFrame:
                 ordinal = first + (np.arange(n) - np.maximum.accumulate(np.where(np.r_[True, own[1:] != own[:-1]], np.arange(n), 0)))
                 begin, end = index.starts[ordinal], index.starts[ordinal + 1]
                 with fs.open_input_file(f"{at}/{name}.ids") as f:
-                    for i in range(0, n, 2000):
-                        lo, hi = int(begin[i : i + 2000].min()), int(end[i : i + 2000].max())
-                        raw = memoryview(f.read_at(4 * (hi - lo), 4 * lo))
-                        parts = [raw[4 * (int(x) - lo) : 4 * (int(y) - lo)] for x, y in zip(begin[i : i + 2000], end[i : i + 2000])]
-                        keys = pd.arrays.IntegerArray(index.keys[i : i + 2000].astype(np.int64), index.missing[i : i + 2000].copy())
-                        out = pd.DataFrame({"key": keys, "start": begin[i : i + 2000] + base, "n_tokens": (end - begin)[i : i + 2000], "ids_crc32": [zlib.crc32(p) for p in parts]})
-                        yield out.assign(ids=[bytes(p) for p in parts]) if payload else out
+                    for i in range(0, n, 500):
+                        lo, hi = int(begin[i : i + 500].min()), int(end[i : i + 500].max())
+                        raw = np.frombuffer(f.read_at(width * (hi - lo), width * lo), f"<u{width}").astype("<u4")
+                        parts = [raw[int(x) - lo : int(y) - lo].tobytes() for x, y in zip(begin[i : i + 500], end[i : i + 500])]
+                        keys = pd.arrays.IntegerArray(index.keys[i : i + 500].astype(np.int64), index.missing[i : i + 500].copy())
+                        out = pd.DataFrame({"key": keys, "start": begin[i : i + 500] + base, "n_tokens": (end - begin)[i : i + 500], "ids_crc32": [zlib.crc32(p) for p in parts]})
+                        yield out.assign(ids=parts) if payload else out
 
     return rows.mapInPandas(run, kind)
 
@@ -280,5 +312,6 @@ def lookup(folder: str, key: int | None) -> np.ndarray | None:
         start, n = index.find(np.array([key or 0], np.int64), np.array([key is None]))
         if n[0] >= 0:
             with fs.open_input_file(f"{place}/{shards[i]['name']}.ids") as f:
-                return np.frombuffer(f.read_at(4 * int(n[0]), 4 * int(start[0])), "<u4")
+                width = shards[i]["bits"] // 8
+                return np.frombuffer(f.read_at(width * int(n[0]), width * int(start[0])), f"<u{width}").astype("<u4")
     return None
