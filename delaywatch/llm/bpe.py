@@ -13,6 +13,8 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .cutting import cutter
+
 #: Buckets of the literal rank map: an array is indexed by hash, then a few keys are compared.
 BUCKETS = 1 << 14
 #: Distinct words that Spark encodes and tasks get as a table: the most frequent of the corpus, of so many bytes at most.
@@ -117,10 +119,8 @@ class Coder:
     """Encodes and decodes texts in a task: a table of frequent words, and merges for all others."""
 
     def __init__(self, ranks: dict[bytes, int], table: dict[str, bytes], pattern: str):
-        import regex
-
         self.ranks, self.table, self.memo = ranks, table, {}
-        self.words = regex.compile(pattern).findall
+        self.words = cutter(pattern)
         self.pieces = [b""] * (max(ranks.values(), default=-1) + 1)
         for b, r in ranks.items():
             self.pieces[r] = b

@@ -14,12 +14,14 @@ import math
 import struct
 import uuid
 import zlib
+from array import array
 
 import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialize, new_path
+from .cutting import cutter
 
 MAGIC = b"DWIDX1\0\0"
 #: Bits per key left at a level; levels end when no key is left.
@@ -156,7 +158,7 @@ def encoder(path: str):
 
 
 #: Characters that are encoded at a time (more if one text is longer), and encodings of words that a task remembers.
-BATCH_CHARS, MEMO = 300_000, 250_000
+BATCH_CHARS, MEMO = 300_000, 800_000
 
 
 class Words:
@@ -166,12 +168,11 @@ class Words:
     def __init__(self, path: str, pattern: str | None, end_id: int | None):
         import os
 
-        import regex
-
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.library, self.memo = encoder(path), {}
-        self.cut = regex.compile(pattern).findall if pattern else None
+        self.cut = cutter(pattern) if pattern else None
         self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
+        self.code = "H" if self.kind == "<u2" else "I"
         self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
 
     def ids(self, texts: list[str]) -> list[bytes]:
@@ -183,8 +184,23 @@ class Words:
         new = list(set().union(*parts).difference(memo))
         for i in range(0, len(new), 5000):
             found = self.library.encode_batch_fast(new[i : i + 5000], add_special_tokens=False)
-            memo.update(zip(new[i : i + 5000], (np.array(e.ids, self.kind).tobytes() for e in found)))
-        return [b"".join(map(memo.__getitem__, p)) for p in parts]
+            memo.update(zip(new[i : i + 5000], (array(self.code, e.ids).tobytes() for e in found)))
+        out = [b"".join(map(memo.__getitem__, p)) for p in parts]
+        for w in new:
+            if len(w) > 64:
+                del memo[w]
+        return out
+
+
+_words: dict[tuple, Words] = {}
+
+
+def words_of(*key) -> Words:
+    """The encoder of this worker process; only the last one is kept."""
+    if key not in _words:
+        _words.clear()
+        _words[key] = Words(*key)
+    return _words[key]
 
 
 def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, pattern: str | None = None, folder: str | None = None, key: str = "doc_id", text: str = "text", shard_rows: int = 20_000) -> str:
@@ -208,7 +224,7 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, pattern: str
 
         fs, at = storage(folder)
         fs.create_dir(at, recursive=True)
-        name, t = uuid.uuid4().hex, Words(tokenizer, pattern, end_id)
+        name, t = uuid.uuid4().hex, words_of(tokenizer, pattern, end_id)
         width = int(t.kind[2])
         keys, missing, lens, first, out = [], [], [], None, None
         for b in batches:
