@@ -6,6 +6,7 @@ import base64
 import hashlib
 import heapq
 import json
+from array import array
 from collections.abc import Iterator
 
 import numpy as np
@@ -13,15 +14,13 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .cutting import cutter
+from .cutting import Encoder
 
 #: Buckets of the literal rank map: an array is indexed by hash, then a few keys are compared.
 BUCKETS = 1 << 14
 #: Distinct words that Spark encodes and tasks get as a table: the most frequent of the corpus, of so many bytes at most.
 TABLE_WORDS, TABLE_BYTES = 65_536, 48
 NONE = 1 << 62
-#: Encodings of other words that a task remembers before it starts afresh.
-MEMO = 300_000
 
 
 def load_ranks(path: str) -> dict[bytes, int]:
@@ -103,11 +102,15 @@ def merge(word: bytes, ranks: dict[bytes, int]) -> list[int]:
 
 def merge_short(word: bytes, ranks: dict[bytes, int]) -> list[int]:
     get, parts = ranks.get, [word[i : i + 1] for i in range(len(word))]
-    while len(parts) > 1:
-        low, at = min((get(a + b, NONE), i) for i, (a, b) in enumerate(zip(parts, parts[1:])))
-        if low == NONE:
-            break
-        parts[at : at + 2] = [parts[at] + parts[at + 1]]
+    pairs = [get(a + b, NONE) for a, b in zip(parts, parts[1:])]
+    while pairs and (low := min(pairs)) != NONE:
+        i = pairs.index(low)
+        parts[i : i + 2] = [parts[i] + parts[i + 1]]
+        del pairs[i]
+        if i < len(pairs):
+            pairs[i] = get(parts[i] + parts[i + 1], NONE)
+        if i:
+            pairs[i - 1] = get(parts[i - 1] + parts[i], NONE)
     return [ranks[p] for p in parts]
 
 
@@ -119,26 +122,16 @@ class Coder:
     """Encodes and decodes texts in a task: a table of frequent words, and merges for all others."""
 
     def __init__(self, ranks: dict[bytes, int], table: dict[str, bytes], pattern: str):
-        self.ranks, self.table, self.memo = ranks, table, {}
-        self.words = cutter(pattern)
+        self.ranks = ranks
+        self.encoder = Encoder(pattern, lambda w: array("I", merge(w.encode("utf-8", "replace"), ranks)).tobytes())
+        self.encoder.words.update(table)
         self.pieces = [b""] * (max(ranks.values(), default=-1) + 1)
         for b, r in ranks.items():
             self.pieces[r] = b
 
-    def word(self, w: str) -> bytes:
-        got = self.memo.get(w)
-        if got is None:
-            got = np.array(merge(w.encode("utf-8", "replace"), self.ranks), "<u4").tobytes()
-            if len(w) <= 200:
-                if len(self.memo) >= MEMO:
-                    self.memo.clear()
-                self.memo[w] = got
-        return got
-
     def encode(self, text: str) -> bytes:
         """Ids as little-endian unsigned 32-bit integers."""
-        get, other = self.table.get, self.word
-        return b"".join([get(w) or other(w) for w in self.words(text)])
+        return self.encoder.encode(text)
 
     def decode(self, ids: bytes) -> bytes:
         return decode(np.frombuffer(ids, "<u4").tolist(), self.pieces)

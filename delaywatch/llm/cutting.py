@@ -21,3 +21,36 @@ def cutter(pattern: str) -> Callable[[str], list[str]]:
         return full
     fast = re.compile(ALIKE).findall
     return lambda text: full(text) if odd(text) else fast(text)
+
+
+#: Texts in which a space meets other white space, or that aren't plain, are cut as a whole.
+UNSAFE = re.compile("[^\t-\r\x20-\x7eÀ-ÖØ-öø-ſ]|[\t-\r ] | [\t-\r ]|^ | $")
+
+
+class Remembered(dict):
+    """Values of a function; once it holds `most`, further ones are worked out each time, so memory is bounded."""
+
+    def __init__(self, make: Callable[[str], bytes], most: int):
+        super().__init__()
+        self.make, self.most = make, most
+
+    def __missing__(self, key: str) -> bytes:
+        got = self.make(key)
+        if len(self) < self.most and len(key) <= 64:
+            self[key] = got
+        return got
+
+
+class Encoder:
+    """Joins the encodings of a text's words. Under the published pattern a word never reaches over a single space, so
+    what stands between such spaces is remembered whole, as well as the words."""
+
+    def __init__(self, pattern: str, word: Callable[[str], bytes], words: int = 800_000, runs: int = 400_000):
+        self.words, self.cut, self.known = Remembered(word, words), cutter(pattern), pattern == PUBLISHED
+        self.runs = Remembered(lambda run: b"".join(map(self.words.__getitem__, self.cut(" " + run))), runs)
+
+    def encode(self, text: str) -> bytes:
+        if not self.known or UNSAFE.search(text):
+            return b"".join(map(self.words.__getitem__, self.cut(text)))
+        first, *rest = text.split(" ")
+        return b"".join([*map(self.words.__getitem__, self.cut(first)), *map(self.runs.__getitem__, rest)])

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialize, new_path
-from .cutting import cutter
+from .cutting import Encoder
 
 MAGIC = b"DWIDX1\0\0"
 #: Bits per key left at a level; levels end when no key is left.
@@ -157,8 +157,8 @@ def encoder(path: str):
     return t
 
 
-#: Characters that are encoded at a time (more if one text is longer), and encodings of words that a task remembers.
-BATCH_CHARS, MEMO = 300_000, 800_000
+#: Characters that are encoded at a time (more if one text is longer).
+BATCH_CHARS = 300_000
 
 
 class Words:
@@ -169,27 +169,16 @@ class Words:
         import os
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.library, self.memo = encoder(path), {}
-        self.cut = cutter(pattern) if pattern else None
+        self.library = encoder(path)
         self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
-        self.code = "H" if self.kind == "<u2" else "I"
+        code, encode = "H" if self.kind == "<u2" else "I", self.library.encode
+        self.by_word = Encoder(pattern, lambda w: array(code, encode(w, add_special_tokens=False).ids).tobytes()) if pattern else None
         self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
 
     def ids(self, texts: list[str]) -> list[bytes]:
-        if not self.cut:
-            return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
-        if len(self.memo) > MEMO:
-            self.memo.clear()
-        memo, parts = self.memo, [self.cut(x) for x in texts]
-        new = list(set().union(*parts).difference(memo))
-        for i in range(0, len(new), 5000):
-            found = self.library.encode_batch_fast(new[i : i + 5000], add_special_tokens=False)
-            memo.update(zip(new[i : i + 5000], (array(self.code, e.ids).tobytes() for e in found)))
-        out = [b"".join(map(memo.__getitem__, p)) for p in parts]
-        for w in new:
-            if len(w) > 64:
-                del memo[w]
-        return out
+        if self.by_word:
+            return list(map(self.by_word.encode, texts))
+        return [np.array(e.ids, self.kind).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
 
 _words: dict[tuple, Words] = {}
