@@ -23,8 +23,18 @@ def cutter(pattern: str) -> Callable[[str], list[str]]:
     return lambda text: full(text) if odd(text) else fast(text)
 
 
-#: Texts in which a space meets other white space, or that aren't plain, are cut as a whole.
-UNSAFE = re.compile("[^\t-\r\x20-\x7eÀ-ÖØ-öø-ſ]|[\t-\r ] | [\t-\r ]|^ | $")
+#: Bytes of texts in Latin-1 that may be cut at spaces: printable ASCII, line feeds, letters.
+SAFE = bytes([10, *range(0x20, 0x7F), *range(0xC0, 0xD7), *range(0xD8, 0xF7), *range(0xF8, 0x100)])
+
+
+def safe(text: str) -> bool:
+    """Whether the published pattern's words never reach over a space of this text: single spaces between other
+    characters than white space, and nothing but SAFE."""
+    try:
+        raw = text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return not (raw.translate(None, SAFE) or b"  " in raw or b"\n " in raw or b" \n" in raw or raw[:1] == b" " or raw[-1:] == b" ")
 
 
 class Remembered(dict):
@@ -50,7 +60,7 @@ class Encoder:
         self.runs = Remembered(lambda run: b"".join(map(self.words.__getitem__, self.cut(" " + run))), runs)
 
     def encode(self, text: str) -> bytes:
-        if not self.known or UNSAFE.search(text):
+        if not self.known or not safe(text):
             return b"".join(map(self.words.__getitem__, self.cut(text)))
         first, *rest = text.split(" ")
         return b"".join([*map(self.words.__getitem__, self.cut(first)), *map(self.runs.__getitem__, rest)])
