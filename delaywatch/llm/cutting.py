@@ -8,19 +8,26 @@ from collections.abc import Callable
 # The published pattern of the 50k byte-level vocabulary, and one that matches alike on PLAIN texts.
 PUBLISHED = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
 ALIKE = r"""'s|'t|'re|'ve|'m|'ll|'d| ?[^\W\d_]+| ?\d+| ?(?:[^\s\w]|_)+|\s+(?!\S)|\s+"""
-#: Not plain: all but ASCII without the separators 1C-1F, and Latin letters with marks.
-ODD = re.compile("[^\t-\r\x20-\x7eÀ-ÖØ-öø-ſ]")
+#: Bytes of plain texts in Latin-1: ASCII without control characters other than white space, and letters.
+PLAIN = bytes([*range(9, 14), *range(0x20, 0x7F), *range(0xC0, 0xD7), *range(0xD8, 0xF7), *range(0xF8, 0x100)])
+
+
+def plain(text: str) -> bool:
+    try:
+        return not text.encode("latin-1").translate(None, PLAIN)
+    except UnicodeEncodeError:
+        return False
 
 
 def cutter(pattern: str) -> Callable[[str], list[str]]:
     """All matches of a pattern in a text; faster, with the same result, for plain texts under the published one."""
     import regex
 
-    full, odd = regex.compile(pattern).findall, ODD.search
+    full = regex.compile(pattern).findall
     if pattern != PUBLISHED:
         return full
     fast = re.compile(ALIKE).findall
-    return lambda text: full(text) if odd(text) else fast(text)
+    return lambda text: fast(text) if plain(text) else full(text)
 
 
 #: Bytes of texts in Latin-1 that may be cut at spaces: printable ASCII, line feeds, letters.

@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialize, new_path
-from .cutting import PUBLISHED, cutter, safe
+from .cutting import cutter
 
 MAGIC = b"DWIDX1\0\0"
 #: Bits per key left at a level; levels end when no key is left.
@@ -158,9 +158,9 @@ def encoder(path: str):
 
 
 #: Characters that are encoded at a time (more if one text is longer).
-BATCH_CHARS = 300_000
-#: Words, and runs between spaces, that a worker process remembers.
-MEMO = 800_000, 400_000
+BATCH_CHARS = 1_000_000
+#: Words that a worker process remembers.
+MEMO = 1_000_000
 
 
 class Words:
@@ -173,7 +173,7 @@ class Words:
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.library = encoder(path)
         self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
-        self.code, self.pattern, self.words, self.runs = "H" if self.kind == "<u2" else "I", pattern, {}, {}
+        self.code, self.words = "H" if self.kind == "<u2" else "I", {}
         self.cut = cutter(pattern) if pattern else None
         self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
 
@@ -181,24 +181,17 @@ class Words:
         return [array(self.code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
     def ids(self, texts: list[str]) -> list[bytes]:
-        """What stands between single spaces is remembered whole where words can't reach over them, else words are."""
+        """Distinct words are encoded once in a batch and remembered while there is room."""
         if not self.cut:
             return self.batch(texts)
-        cut, known, heads, rests = self.cut, self.words, [], []
-        for x in texts:
-            first, *rest = x.split(" ") if self.pattern == PUBLISHED and safe(x) else (x,)
-            heads.append(cut(first))
-            rests.append(rest)
-        new = {r: cut(" " + r) for r in set().union(*rests).difference(self.runs)}
-        need = list(set().union(*heads, *new.values()).difference(known))
+        known, parts = self.words, list(map(self.cut, texts))
+        need = list(set().union(*parts).difference(known))
         found = dict(zip(need, self.batch(need)))
-        fresh = {r: b"".join([known.get(w) or found[w] for w in c]) for r, c in new.items()}
-        runs = self.runs
-        out = [b"".join([known.get(w) or found[w] for w in h] + [runs.get(r) or fresh[r] for r in rest]) for h, rest in zip(heads, rests)]
-        for memo, more, most in ((known, found, MEMO[0]), (runs, fresh, MEMO[1])):
-            if len(memo) < most:
-                memo.update((k, v) for k, v in more.items() if len(k) <= 64)
-        return out
+        if len(known) < MEMO:
+            known.update(found)
+            return [b"".join(map(known.__getitem__, p)) for p in parts]
+        get = known.get
+        return [b"".join([get(w) or found[w] for w in p]) for p in parts]
 
 
 _words: dict[tuple, Words] = {}
