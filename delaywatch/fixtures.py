@@ -24,8 +24,7 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 def micros(column: str):
     """Microseconds since 1970 of a timestamp without zone, whatever the session's zone is."""
-    epoch = F.lit("1970-01-01 00:00:00").cast("timestamp_ntz")
-    return F.expr(f"timestampdiff(MICROSECOND, timestamp_ntz '1970-01-01 00:00:00', {column})") if epoch is not None else None
+    return F.expr(f"timestampdiff(MICROSECOND, timestamp_ntz '1970-01-01 00:00:00', {column})")
 
 
 def events(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -104,8 +104,7 @@ def shift_sensor(df: DataFrame, by_us: int, suffix: str = "+") -> DataFrame:
 
 def _roles(e: DataFrame, pairs: DataFrame) -> DataFrame:
     """Each edge once as A and once as B of every pair it belongs to."""
-    as_a = e.join(pairs, (e.grp == pairs.grp) & (e.sensor == pairs.a)).select(pairs.grp, "a", "b", "step", "t_us", F.col("edge_seq").alias("seq"), F.lit(True).alias("is_a"))
-    as_b = e.join(pairs, (e.grp == pairs.grp) & (e.sensor == pairs.b)).select(pairs.grp, "a", "b", "step", "t_us", F.col("edge_seq").alias("seq"), F.lit(False).alias("is_a"))
+    as_a, as_b = (e.withColumnRenamed("sensor", role).join(pairs, ["grp", role]).select(*PAIR, "step", "t_us", F.col("edge_seq").alias("seq"), F.lit(role == "a").alias("is_a")) for role in "ab")
     return as_a.unionByName(as_b)
 
 
@@ -121,9 +120,9 @@ def correlate(e: DataFrame, pairs: DataFrame, pairing: str = "last_a", window: s
     if pairing == "all_b":
         if window != "step":
             raise ValueError("all_b needs steps")
-        x, y = e.alias("x"), e.alias("y")
-        d = pairs.join(x, (F.col("x.grp") == pairs.grp) & (F.col("x.sensor") == pairs.a)).join(y, (F.col("y.grp") == pairs.grp) & (F.col("y.sensor") == pairs.b) & (F.col("y.step") == F.col("x.step")) & (F.col("y.t_us") > F.col("x.t_us")))
-        d = d.select(pairs.grp, "a", "b", F.col("x.step").alias("step"), F.col("x.t_us").alias("ta_us"), F.col("y.t_us").alias("tb_us"), F.col("y.edge_seq").alias("seq"))
+        x = e.select("grp", "step", F.col("sensor").alias("a"), F.col("t_us").alias("ta_us"))
+        y = e.select("grp", "step", F.col("sensor").alias("b"), F.col("t_us").alias("tb_us"), F.col("edge_seq").alias("seq"))
+        d = x.join(pairs, ["grp", "a"]).join(y, ["grp", "b", "step"]).where("tb_us > ta_us").select(*PAIR, "step", "ta_us", "tb_us", "seq")
     else:
         keys = [*PAIR, "step"] if window == "step" else list(PAIR)
         r = _roles(e.where("step is not null") if window == "step" else e, pairs)
