@@ -163,6 +163,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
             yield b[["y"]].assign(f=[m.feature(x) for x in b["x"]])[["f", "y"]]
 
     seen = rows.where(part).select("x", "y").mapInPandas(features, "f double, y int").collect()  # numbers of the bounded sample
+    shared.destroy()
     model.slope, model.offset = logistic(sorted((r.f, r.y) for r in seen))
     return model
 
