@@ -37,8 +37,14 @@ def rank_literal(ranks: dict[bytes, int]) -> Column:
     return F.from_json(F.lit(json.dumps(buckets)), "array<map<string,int>>")
 
 
-def fold(word: Column, ranks: Column) -> Column:
-    """Ids of a word (a column of its bytes as characters): merges in order of rank, the leftmost first, until none is left."""
+def fold(word: Column, literal: Column) -> Column:
+    """Ids of a word (a column of its bytes as characters): merges in order of rank, the leftmost first, until none is left.
+
+    The rank map is bound to a lambda's variable, so that the plan, and what tasks get of it, holds the literal once."""
+    return F.get(F.transform(F.array(literal), lambda ranks: folded(word, ranks)), F.lit(0))
+
+
+def folded(word: Column, ranks: Column) -> Column:
 
     def rank(piece: Column) -> Column:
         slot = F.xxhash64(piece).bitwiseAND(F.lit(BUCKETS - 1)).cast("int")
