@@ -5,10 +5,11 @@ from __future__ import annotations
 import atexit
 import shutil
 import tempfile
+import uuid
 import zipfile
 from pathlib import Path
 
-from pyspark.sql import SparkSession
+from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
 
@@ -26,3 +27,29 @@ def ship(spark: SparkSession) -> None:
             z.write(p, f"{here.name}/{p.relative_to(here)}")
     sc.addPyFile(f"{folder}/{here.name}.zip")
     _shipped.add(sc.applicationId)
+
+
+def shared_dir(spark: SparkSession) -> str:
+    """spark.checkpoint.dir as the session has it; on one machine, where it is unset, a temporary folder."""
+    found = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("delaywatch.shared.dir", None)
+    if not found:
+        if not spark.sparkContext.master.startswith("local"):
+            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
+        found = "file://" + tempfile.mkdtemp(prefix="delaywatch-")
+        spark.conf.set("delaywatch.shared.dir", found)
+    return found.rstrip("/")
+
+
+def new_path(spark: SparkSession, tag: str) -> str:
+    """A path in the shared folder that is removed when the driver's JVM ends."""
+    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
+    p = spark.sparkContext._jvm.org.apache.hadoop.fs.Path(path)
+    p.getFileSystem(spark.sparkContext._jsc.hadoopConfiguration()).deleteOnExit(p)
+    return path
+
+
+def materialize(df: DataFrame, tag: str) -> DataFrame:
+    """Cut lineage: write to the shared folder and read back; lost executors don't lose it."""
+    path = new_path(df.sparkSession, tag)
+    df.write.parquet(path)
+    return df.sparkSession.read.schema(df.schema).parquet(path)
