@@ -83,14 +83,20 @@ query("agg_approx_distinct")(lambda s, d: readings(s, d).groupBy("grp").agg(F.ap
 
 # Windows.
 _W, _O = "PARTITION BY grp, a, b ORDER BY tb_us, ta_us, seq", ("tb_us", "ta_us", "seq")
-w = Window.partitionBy(*sg.PAIR).orderBy(*_O)
+
+
+def by_pair():
+    """The order of a pair's delays; made when asked for, as it needs a session."""
+    return Window.partitionBy(*sg.PAIR).orderBy(*_O)
+
+
 KEY = ["a", "b", "tb_us", "class_id"]
 query("win_lag_levels", R + "SELECT sensor, seq, lag(value > 50) OVER v AS was, lead(value > 50) OVER v AS next FROM readings WINDOW v AS (PARTITION BY grp, sensor ORDER BY ts_us, seq)")(lambda s, d: (lambda v, x: readings(s, d).select("sensor", "seq", F.lag(x).over(v).alias("was"), F.lead(x).over(v).alias("next")))(Window.partitionBy("grp", "sensor").orderBy("ts_us", "seq"), F.col("value") > 50))
 query("win_rank_pairs", _S + "SELECT grp, a, b, rank() OVER (PARTITION BY grp ORDER BY k) AS r, dense_rank() OVER (PARTITION BY grp ORDER BY k) AS dr, round(cume_dist() OVER (PARTITION BY grp ORDER BY k), 6) AS cd, round(percent_rank() OVER (PARTITION BY grp ORDER BY k), 6) AS pr FROM summary")(lambda s, d: (lambda v: tidy(sel.pair_summary(assigned("module")(s, d)).select(*sg.PAIR, F.rank().over(v).cast("long").alias("r"), F.dense_rank().over(v).cast("long").alias("dr"), F.cume_dist().over(v).alias("cd"), F.percent_rank().over(v).alias("pr"))))(Window.partitionBy("grp").orderBy("k")))
-query("win_moving_delay", D + f"SELECT a, b, tb_us, class_id, CAST(sum(tb_us - ta_us) OVER ({_W} ROWS BETWEEN 4 PRECEDING AND CURRENT ROW) AS BIGINT) AS five_us FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.sum(F.col("tb_us") - F.col("ta_us")).over(w.rowsBetween(-4, 0)).alias("five_us")))
+query("win_moving_delay", D + f"SELECT a, b, tb_us, class_id, CAST(sum(tb_us - ta_us) OVER ({_W} ROWS BETWEEN 4 PRECEDING AND CURRENT ROW) AS BIGINT) AS five_us FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.sum(F.col("tb_us") - F.col("ta_us")).over(by_pair().rowsBetween(-4, 0)).alias("five_us")))
 query("win_range_hour", D + "SELECT a, b, tb_us, class_id, count(*) OVER (PARTITION BY grp, a, b ORDER BY tb_us RANGE BETWEEN 3600000000 PRECEDING AND CURRENT ROW) AS n FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.count("*").over(Window.partitionBy(*sg.PAIR).orderBy("tb_us").rangeBetween(-3_600_000_000, 0)).alias("n")))
-query("win_ntile_delay", D + f"SELECT a, b, tb_us, class_id, ntile(4) OVER ({_W}) AS q FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.ntile(4).over(w).cast("long").alias("q")))
-query("win_first_last", D + f"SELECT a, b, tb_us, class_id, first_value(tb_us) OVER ({_W}) AS first_us, last_value(tb_us) OVER ({_W} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last_us FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.first("tb_us").over(w).alias("first_us"), F.last("tb_us").over(w.rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last_us")))
+query("win_ntile_delay", D + f"SELECT a, b, tb_us, class_id, ntile(4) OVER ({_W}) AS q FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.ntile(4).over(by_pair()).cast("long").alias("q")))
+query("win_first_last", D + f"SELECT a, b, tb_us, class_id, first_value(tb_us) OVER ({_W}) AS first_us, last_value(tb_us) OVER ({_W} ROWS BETWEEN UNBOUNDED PRECEDING AND UNBOUNDED FOLLOWING) AS last_us FROM delays")(lambda s, d: delays(s, d).select(*KEY, F.first("tb_us").over(by_pair()).alias("first_us"), F.last("tb_us").over(by_pair().rowsBetween(Window.unboundedPreceding, Window.unboundedFollowing)).alias("last_us")))
 
 # Order and sets.
 query("topk_delays", D + "SELECT a, b, tb_us, tb_us - ta_us AS us FROM delays ORDER BY us DESC, grp, a, b, tb_us LIMIT 20")(lambda s, d: delays(s, d).withColumn("us", F.col("tb_us") - F.col("ta_us")).orderBy(F.desc("us"), *sg.PAIR, "tb_us").limit(20).select("a", "b", "tb_us", "us"))

@@ -11,7 +11,10 @@ from delaywatch import registry
 from delaywatch.operators import clusters as cl
 from delaywatch.operators import selection as sel
 from delaywatch.operators import signals as sg
+from delaywatch.plans import relational  # noqa: F401
 from delaywatch.session import ship
+from delaywatch.sources import files
+from delaywatch.streaming import queries as streams  # noqa: F401
 
 SF = "/root/testdata/sf0.001"
 
@@ -24,7 +27,7 @@ def oracle():
     return con
 
 
-@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff"])
+@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff", "join_asof_edges", "join_interval_edges", "agg_pivot_levels", "fn_adjacency_map", "cte_reachable_components", "udtf_mc_table", "stream_tumbling_counts", "stream_session_steps", "stream_cluster_equals_batch"])
 def test_equals_oracle(spark, oracle, name):
     df = registry.QUERIES[name](spark, SF)
     cols = sorted(df.columns)
@@ -85,3 +88,17 @@ def test_empty(spark):
 def test_no_cartesian_product(spark):
     plan = registry.delays_of("module")(spark, SF)._jdf.queryExecution().toString()
     assert "CartesianProduct" not in plan
+
+
+@pytest.mark.parametrize("kind", files.FORMATS)
+def test_formats_round_trip(spark, tmp_path, kind):
+    r = fx.by_type(spark, SF).limit(50)
+    r.write.format(kind).save(str(tmp_path / kind))
+    assert sorted(map(str, files.read_readings(spark, str(tmp_path / kind), kind).collect())) == sorted(map(str, r.select("grp", "sensor", "step", "ts_us", "value", "seq").collect()))
+
+
+def test_days_prune(spark, tmp_path):
+    files.write_by_day(fx.by_module(spark, SF), str(tmp_path / "d"))
+    d = spark.read.parquet(str(tmp_path / "d")).where("grp = 'g1' and day = 19724")
+    assert "PartitionFilters: [isnotnull(grp" in d._jdf.queryExecution().toString()
+    assert d.count() == fx.by_module(spark, SF).where("grp = 'g1' and floor(ts_us / 86400000000) = 19724").count()
