@@ -37,15 +37,19 @@ query("stream_sliding_counts", f"SELECT * FROM (SELECT sensor, t // 21600000000
 query("stream_session_steps", f"SELECT * FROM (SELECT sensor, min(t) AS start_us, max(t) + 1800000000 AS end_us, count(*) AS n FROM (SELECT *, sum(o) OVER (PARTITION BY sensor ORDER BY t RANGE UNBOUNDED PRECEDING) AS g FROM (SELECT *, CASE WHEN t - lag(t) OVER (PARTITION BY sensor ORDER BY t) < 1800000000 THEN 0 ELSE 1 END AS o FROM ({_T}))) GROUP BY sensor, g){_PAST}")(counted("session"))
 
 
+def chain(s, d):
+    """The real-time chain over the file stream of events, every ordered pair watched."""
+    r = events(s, d).select(F.lit("all").alias("grp"), "sensor", "ts", "ts_us", F.col("event_id").alias("seq"), "value")
+    return monitor_stream(sg.digitize(r), sg.candidate_pairs(fx.by_type(s, d)))
+
+
 @query("stream_cluster_equals_batch", with_(*delays_cte("type"), folded_sql(), recursive=True) + "SELECT a, b, ta_us, tb_us, class_id, mc_id, is_new FROM assigned WHERE tb_us // 1000 < (SELECT max(epoch_us(ts)) // 1000 - 10000 FROM events)")
 def stream_clusters(s, d):
     """The real-time chain over the file stream of events: rows that the watermark passed equal the batch's."""
-    r = events(s, d).select(F.lit("all").alias("grp"), "sensor", "ts", "ts_us", F.col("event_id").alias("seq"), "value")
-    pairs = sg.candidate_pairs(fx.by_type(s, d))
     before = s.conf.get(PROVIDER, None)
     s.conf.set(PROVIDER, ROCKS)
     try:
-        got = windows.run_to_table(monitor_stream(sg.digitize(r), pairs), "stream-clusters")
+        got = windows.run_to_table(chain(s, d), "stream-clusters")
     finally:
         s.conf.set(PROVIDER, before) if before else s.conf.unset(PROVIDER)
     return got.select("a", "b", "ta_us", "tb_us", "class_id", "mc_id", "is_new")

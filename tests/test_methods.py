@@ -11,10 +11,11 @@ from delaywatch import registry
 from delaywatch.operators import clusters as cl
 from delaywatch.operators import selection as sel
 from delaywatch.operators import signals as sg
-from delaywatch.plans import relational  # noqa: F401
+from delaywatch.plans import experiments, relational  # noqa: F401
 from delaywatch.session import ship
 from delaywatch.sources import files
-from delaywatch.streaming import queries as streams  # noqa: F401
+from delaywatch.streaming import measures
+from delaywatch.streaming import queries as streams
 
 SF = "/root/testdata/sf0.001"
 
@@ -27,7 +28,7 @@ def oracle():
     return con
 
 
-@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff", "join_asof_edges", "join_interval_edges", "agg_pivot_levels", "fn_adjacency_map", "cte_reachable_components", "udtf_mc_table", "stream_tumbling_counts", "stream_session_steps", "stream_cluster_equals_batch"])
+@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff", "join_asof_edges", "join_interval_edges", "agg_pivot_levels", "fn_adjacency_map", "cte_reachable_components", "udtf_mc_table", "stream_tumbling_counts", "stream_session_steps", "stream_cluster_equals_batch", "level_edges", "sensor_groups", "sensor_inverted", "sensor_shifted", "scale_pairs", "latency_window", "mc_geometry", "regular_clusters", "grouping_equivalence", "alerts", "anomaly_score"])
 def test_equals_oracle(spark, oracle, name):
     df = registry.QUERIES[name](spark, SF)
     cols = sorted(df.columns)
@@ -102,3 +103,24 @@ def test_days_prune(spark, tmp_path):
     d = spark.read.parquet(str(tmp_path / "d")).where("grp = 'g1' and day = 19724")
     assert "PartitionFilters: [isnotnull(grp" in d._jdf.queryExecution().toString()
     assert d.count() == fx.by_module(spark, SF).where("grp = 'g1' and floor(ts_us / 86400000000) = 19724").count()
+
+
+def test_capacity(spark):
+    runs = spark.createDataFrame([(5, 20, 9, 1.0, 60_000.0, 50_000.0), (10, 90, 9, 1.0, 100_000.0, 100_000.0), (15, 210, 9, 1.0, 90_000.0, 150_000.0)], measures.RUN)
+    assert tuple(measures.capacity(runs).first()) == (90, 10)
+    assert tuple(measures.capacity(runs.limit(0)).first()) == (None, None)
+
+
+def test_throughput_and_latency_of_the_chain(spark):
+    readings = fx.by_type(spark, SF)
+    before = spark.conf.get(streams.PROVIDER)
+    spark.conf.set(streams.PROVIDER, streams.ROCKS)
+    try:
+        run, out = measures.run_throughput(spark, streams.chain(spark, SF), readings, 5)
+    finally:
+        spark.conf.set(streams.PROVIDER, before)
+    r = run.first()
+    assert (r.pairs, r.events, r.input_rate) == (20, readings.count(), 50_000.0) and r.events_per_s > 0
+    a, b = out.select("a", "b").first()
+    box = measures.run_latency(out, a, b, 0).first()
+    assert 0 < box.least <= box.q1 <= box.median <= box.q3 <= box.most
