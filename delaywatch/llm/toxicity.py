@@ -7,7 +7,9 @@ import re
 from collections import Counter
 from collections.abc import Iterable, Iterator
 from dataclasses import dataclass, field
+from heapq import nlargest
 
+import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -17,42 +19,66 @@ EXPRESSION = re.compile(r"[^\W_]+")
 MEMO = 200_000
 #: Longer words are scored over a window that slides through them, at this many letters a step.
 WINDOW = 64
+#: Numbers of most toxic words, repetitions counted, whose differences are added up.
+TOPS = (3, 8)
 
 
 @dataclass
 class Model:
-    """order: letters of a gram. gram, context: log ratio toxic : ordinary. slope, offset: of the logistic curve."""
+    """order: letters of a gram. gram, context: log ratio toxic : ordinary. weights, offset: of the logistic curve."""
 
     order: int
     gram: dict[str, float]
     context: dict[str, float]
-    slope: float = 1.0
+    weights: tuple[float, ...] = (0.0,) * (3 + len(TOPS))
     offset: float = 0.0
     ease: float = 8.0
     memo: dict[str, float] = field(default_factory=dict, repr=False)
 
-    def word(self, w: str) -> float:
-        """Difference of the log-likelihoods of a word under the two models, divided by its length (plus `ease`)."""
-        if len(w) > WINDOW:
-            return max(self.word(w[i : i + WINDOW]) for i in range(0, len(w) - WINDOW // 2, WINDOW // 2))
+    def total(self, w: str) -> float:
+        """Difference of the log-likelihoods of a word under the two models."""
         got = self.memo.get(w)
         if got is None:
-            s, n, total = f"^{w}$", self.order, 0.0
+            s, n, got = f"^{w}$", self.order, 0.0
             for j in range(1, len(s)):
                 g = s[max(0, j - n + 1) : j + 1]
                 r = self.gram.get(g)
-                total += self.context.get(g[:-1], 0.0) if r is None else r
-            if len(self.memo) >= MEMO:
-                self.memo.clear()
-            got = self.memo[w] = total / (len(w) + self.ease)
+                got += self.context.get(g[:-1], 0.0) if r is None else r
+            if len(w) <= WINDOW:
+                if len(self.memo) >= MEMO:
+                    self.memo.clear()
+                self.memo[w] = got
         return got
 
-    def feature(self, text: str | None) -> float:
-        """The largest of a text's expressions; of a text without any, 0."""
-        return max(map(self.word, set(EXPRESSION.findall((text or "").lower()))), default=0.0)
+    def worst(self, w: str) -> str:
+        """The most toxic window of a word."""
+        return w if len(w) <= WINDOW else max((w[i : i + WINDOW] for i in range(0, len(w) - WINDOW // 2, WINDOW // 2)), key=self.total)
+
+    def features(self, text: str | None) -> tuple[float, ...] | None:
+        """Statistics of the differences of all words of a text, repetitions counted; None for a text without any.
+
+        The difference of the whole text a word, the sums of the largest ones, the largest of a word by its length
+        (plus `ease`), and the log of the number of words, by which a largest sum is judged."""
+        counts = Counter(EXPRESSION.findall((text or "").lower()))
+        if not counts:
+            return None
+        n, whole, largest, differences = counts.total(), 0.0, -math.inf, []
+        for w, c in counts.items():
+            got = self.total(w)
+            whole += c * got
+            if len(w) > WINDOW:
+                w = self.worst(w)
+                got = self.total(w)
+            differences.append((got, c))
+            largest = max(largest, got / (len(w) + self.ease))
+        top = [d for d, c in nlargest(TOPS[-1], differences) for _ in range(min(c, TOPS[-1]))]
+        return (largest, *(sum(top[:k]) for k in TOPS), whole / n, math.log(n + self.ease))
 
     def score(self, text: str | None) -> float:
-        z = self.slope * self.feature(text) + self.offset
+        found = self.features(text)
+        if found is None:
+            return 0.0
+        z = sum(w * f for w, f in zip(self.weights, found)) + self.offset
         return 1 / (1 + math.exp(-max(-500.0, min(500.0, z))))
 
 
@@ -111,28 +137,26 @@ def estimate(words: Iterable[tuple[str, int, int]], order: int = 6, discount: fl
     return Model(order, gram, {h: math.log(b[1] / b[0]) for h, b in back.items()})
 
 
-def logistic(rows: list[tuple[float, int]], ridge: float = 0.05, steps: int = 60) -> tuple[float, float]:
-    """Slope and offset by damped Newton steps; a weak ridge keeps them finite where the classes part cleanly."""
+def logistic(rows: list[tuple[tuple[float, ...], int]], ridge: float = 0.001, steps: int = 60) -> tuple[tuple[float, ...], float]:
+    """Weights and offset by damped Newton steps, both classes of equal weight; a weak ridge keeps them finite where
+    the classes part cleanly."""
     if len({y for _, y in rows}) < 2:
-        return 4.0, -6.0
-    ones = sum(y for _, y in rows)
-    weight = (0.5 / (len(rows) - ones), 0.5 / ones)
-    centre = sum(weight[y] * x for x, y in rows)
-    a, b = 1.0, 0.0
+        return (0.0,) * (3 + len(TOPS)), -6.0
+    x, y = np.array([f for f, _ in rows], float), np.array([y for _, y in rows], float)
+    centre, spread = x.mean(0), np.maximum(x.std(0), 0.01)
+    spread[-1] = max(spread[-1], 0.5)  # texts of like length say little about others
+    z = np.c_[(x - centre) / spread, np.ones(len(x))]
+    weight = np.where(y == 1, 0.5 / y.sum(), 0.5 / (1 - y).sum())
+    pull = np.r_[np.full(x.shape[1], ridge), 1e-9]
+    b = np.zeros(z.shape[1])
     for _ in range(steps):
-        ga, gb, haa, hab, hbb = -ridge * 0.02 * a, 0.0, ridge * 0.02, 0.0, 1e-9
-        for x, y in rows:
-            x -= centre
-            p = 1 / (1 + math.exp(-max(-50.0, min(50.0, a * x + b))))
-            d, v, w = y - p, p * (1 - p), weight[y]
-            ga, gb = ga + w * d * x, gb + w * d
-            haa, hab, hbb = haa + w * v * x * x, hab + w * v * x, hbb + w * v
-        det = haa * hbb - hab * hab
-        da, db = (hbb * ga - hab * gb) / det, (haa * gb - hab * ga) / det
-        a, b = a + max(-2.0, min(2.0, da)), b + max(-4.0, min(4.0, db))
-        if abs(da) + abs(db) < 1e-9:
+        p = 1 / (1 + np.exp(-np.clip(z @ b, -50, 50)))
+        step = np.linalg.solve((z * (weight * p * (1 - p))[:, None]).T @ z + np.diag(pull), z.T @ (weight * (y - p)) - pull * b)
+        b += np.clip(step, -2, 2)
+        if np.abs(step).sum() < 1e-9:
             break
-    return a, b - a * centre
+    a = b[:-1] / spread
+    return tuple(a.tolist()), float(b[-1] - a @ centre)
 
 
 def held_out(key: str) -> Column:
@@ -143,7 +167,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     """Fit on at most `per_class` labelled rows of each class (documented bound; chosen by hash of the key).
 
     Rows whose key has remainder 1 (see held_out) are never used. One row in `calibrate`, by hash, isn't counted but
-    used for the curve that turns the difference into a score. Words are counted over whole texts by Spark; the driver
+    used for the curve that turns the differences into a score. Words are counted over whole texts by Spark; the driver
     gets the words of the bounded sample. Labels other than 0 and 1, null keys and null texts are left out; a key that
     is labelled twice counts by its larger label. Without both classes nothing is toxic."""
     y = labels.select(F.col(key).alias("k"), F.col(label).cast("int").alias("y")).where("k is not null and y in (0, 1)").groupBy("k").agg(F.max("y").alias("y")).where(~held_out("k"))
@@ -160,17 +184,17 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     def features(batches: Iterator) -> Iterator:
         m = shared.value
         for b in batches:
-            yield b[["y"]].assign(f=[m.feature(x) for x in b["x"]])[["f", "y"]]
+            yield b[["y"]].assign(f=[m.features(x) for x in b["x"]])[["f", "y"]].dropna()
 
-    seen = rows.where(part).select("x", "y").mapInPandas(features, "f double, y int").collect()  # numbers of the bounded sample
+    seen = rows.where(part).select("x", "y").mapInPandas(features, "f array<double>, y int").collect()  # numbers of the bounded sample
     shared.destroy()
-    model.slope, model.offset = logistic(sorted((r.f, r.y) for r in seen))
+    model.weights, model.offset = logistic(sorted((tuple(r.f), r.y) for r in seen))
     return model
 
 
 def score(docs: DataFrame, model: Model, text: str = "text", name: str = "score") -> DataFrame:
-    """`docs` with a column `name` from 0 to 1: how likely the whole text is toxic. Null and empty texts are scored as
-    texts without expressions. Only the text is looked at. All columns are kept; one called `name` is replaced."""
+    """`docs` with a column `name` from 0 to 1: how likely the whole text is toxic. Texts without
+    expressions, null ones too, score 0. Only the text is looked at. All columns are kept; one called `name` is replaced."""
     spark: SparkSession = docs.sparkSession
     shared = spark.sparkContext.broadcast(model)
 

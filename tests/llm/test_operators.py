@@ -50,6 +50,28 @@ def test_toxicity(spark):
     assert toxicity.score(d.where("false"), model).count() == 0
 
 
+def test_toxicity_counts_all_words():
+    # Each word alone is ordinary; toxic texts repeat words of one stem.
+    stem = [f"kor{a}{b}" for a in "abdeg" for b in "ilmn"]
+    other = [f"{c}{a}{b}" for c in ("fal", "mun", "tep") for a in "abdeg" for b in "ilmn"]
+    rng = np.random.default_rng(3)
+
+    def text(toxic):
+        return " ".join([*rng.choice(other, 40), *(rng.choice(stem, 6) if toxic else rng.choice(stem, rng.integers(0, 2)))])
+
+    rows = [(text(i % 4 == 0), int(i % 4 == 0)) for i in range(400)]
+    counts = {}
+    for x, y in rows[:200]:
+        for w in x.split():
+            counts.setdefault(w, [0, 0])[y] += 1
+    model = toxicity.estimate((w, *c) for w, c in counts.items())
+    model.weights, model.offset = toxicity.logistic([(model.features(x), y) for x, y in rows[200:300]])
+    hit = [(model.score(x) >= 0.7) == y for x, y in rows[300:]]
+    assert sum(hit) >= 98
+    once, twice = model.features("fal korai"), model.features("fal korai korai")
+    assert twice[1] > once[1] and model.score("") == 0 and model.features("x" * 200)[0] <= 10
+
+
 def test_chat_is_least_cost(spark):
     roles = ("system", "user", "assistant", None)
 
