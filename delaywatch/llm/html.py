@@ -194,26 +194,48 @@ def has_text(n: Node) -> bool:
     return not n.apart and (bool(n.text.strip()) or any(map(has_text, n.kids)))
 
 
-def boilerplate(wrapper: Node, pages: int) -> set[int]:
-    """Texts of blocks that are the same on all of at least five different pages and aren't part of an article element."""
-    out: set[int] = set()
+def boilerplate(wrapper: Node, pages: list[Node]) -> set[int]:
+    """Texts of blocks that were matched, with the same text, on all of at least five different pages and aren't part of
+    an article element. What only some of the pages have, at whatever depth, isn't among them."""
+    blocks: list[list[int]] = []
 
     def varies(n: Node) -> bool:
         return n.slot or n.optional or n.repeated or any(map(varies, n.kids))
 
-    def walk(n: Node, fixed: bool) -> None:
+    def walk(n: Node, block: list[int] | None) -> None:
         if n.tag in MAIN:
             return
-        if n.tag == "#" and fixed:
-            out.add(id(n))
+        if n.tag == "#" and block is not None:
+            block.append(id(n))
         if n.tag not in INLINE and n.tag != "#":
-            fixed = not varies(n)
+            block = None if varies(n) else []
+            if block is not None:
+                blocks.append(block)
         for k in n.kids:
-            walk(k, fixed)
+            walk(k, block)
+
+    if len(pages) < 5:
+        return set()
+    walk(wrapper, None)
+    everywhere = {i for block in blocks for i in block}
+    for page in pages:
+        if not everywhere:
+            break
+        seen: set[int] = set()
 
-    if pages >= 5:
-        walk(wrapper, False)
-    return out
+        def meet(n: Node, w: Node) -> None:
+            if n.tag == "#" and same(n, w):
+                seen.add(id(w))
+            for kid, part in match(w, n):
+                meet(kid, part)
+
+        meet(page, wrapper)
+        everywhere &= seen
+    return {i for block in blocks if everywhere.issuperset(block) for i in block}
+
+
+def same(text: Node, part: Node) -> bool:
+    return part.tag == "#" and " ".join(text.text.split()) == part.text
 
 
 def match(wrapper: Node, page: Node) -> Iterator[tuple[Node, Node]]:
@@ -230,9 +252,8 @@ def match(wrapper: Node, page: Node) -> Iterator[tuple[Node, Node]]:
         i = max(i, at + 1) if at is not None else i
 
 
-def extract(page: Node, wrapper: Node, pages: int = 1) -> str:
-    """Main text of a page that its wrapper matches: the slots of the article, block by block."""
-    skip = boilerplate(wrapper, pages)
+def extract(page: Node, wrapper: Node, skip: set[int] = frozenset()) -> str:
+    """Main text of a page that its wrapper matches, without the texts of `skip` (see boilerplate), block by block."""
     regions = {id(n) for n, _ in main_region(wrapper)}
     own = {id(n) for n, _ in main_region(page)}
     blocks: list[list[str]] = [[]]
@@ -243,7 +264,7 @@ def extract(page: Node, wrapper: Node, pages: int = 1) -> str:
             return
         inside |= id(n) in own or id(w) in regions and n.tag == w.tag
         if n.tag == "#":
-            if inside and id(w) not in skip:
+            if inside and not (id(w) in skip and same(n, w)):
                 blocks[-1].append(n.text)
             return
         if n.tag not in INLINE:
@@ -278,8 +299,9 @@ def extract_pages(pages: DataFrame, key: str = "page_id", url: str = "url", page
         group = group.sort_values(["k", "u"], na_position="first", kind="stable")
         trees = [parse(h if isinstance(h, str) else "") for h in group["h"]]
         wrapper = infer(trees)
-        different = group["h"].nunique()
-        texts = [extract(t, wrapper, different) for t in trees]
+        different = {h: t for h, t in zip(group["h"], trees) if isinstance(h, str)}
+        skip = boilerplate(wrapper, list(different.values()))
+        texts = [extract(t, wrapper, skip) for t in trees]
         return pd.DataFrame({"k": group["k"], "u": group["u"], "text": texts, "n_chars": list(map(len, texts))})
 
     # One key of both, so that no plan deals the pages out by host alone.

@@ -105,6 +105,16 @@ def test_html(spark):
     assert html.expression(w) == "<p> #PCDATA </p> (<b> x </b>)+?"
 
 
+def test_html_keeps_what_one_page_has():
+    page = "<body><div class=top><p>Same on all</p></div><h1>T{0}</h1><p>Own {0}</p>{1}</body>"
+    own = ["", "<blockquote><p>Q</p></blockquote>", "<section><h2>Once</h2><p>Only here</p></section>", "<div class=special><div><p>All of it</p></div></div>", "", "", ""]
+    trees = [html.parse(page.format(i, x)) for i, x in enumerate(own)]
+    wrapper = html.infer(trees)
+    skip = html.boilerplate(wrapper, trees)
+    got = [html.extract(t, wrapper, skip) for t in trees]
+    assert got == ["T0 Own 0", "T1 Own 1 Q", "T2 Own 2 Once Only here", "T3 Own 3 All of it", "T4 Own 4", "T5 Own 5", "T6 Own 6"]
+
+
 def test_jaccard(docs):
     got = {(r.doc_id, r.n_shingles): r.component_id for r in jaccard.classes(docs).collect()}
     by_id = {k[0]: v for k, v in got.items()}
