@@ -23,6 +23,10 @@ APART = frozenset("head nav header footer aside form menu button select option d
 APART_ROLES = frozenset("navigation banner contentinfo complementary search dialog alertdialog alert menu menubar form note status".split())
 #: Words in a class or id that mark an element as no article text.
 APART_WORDS = frozenset("ad ads adv advert adverts advertisement advertising adsense adslot banner sponsor sponsored promo promotion nav navbar navigation menu submenu breadcrumb breadcrumbs header masthead topbar footer foot bottombar sidebar side aside rail widget widgets related recommended share sharing social comment comments commentlist respond reply replies discussion disqus cookie cookies consent gdpr notice notices alert modal popup overlay newsletter subscribe subscription signup login search form pagination pager skip toolbar tagcloud".split())
+#: Parts of a class or id by which it tells of other elements (has-sidebar, comments-open) and doesn't name its own.
+FLAGS = frozenset("has with without no not hide show open closed enabled disabled below above".split())
+#: Elements that no class or id makes apart.
+KEPT = frozenset("html body main article".split())
 CLOSES = {"li": ("li", ("ul", "ol", "menu")), "dt": ("dd dt", ("dl",)), "dd": ("dd dt", ("dl",)), "tr": ("tr td th", ("table",)), "td": ("td th", ("tr", "table")), "th": ("td th", ("tr", "table")), "option": ("option", ("select",))}
 MAIN = ("article", "main")
 
@@ -36,6 +40,7 @@ class Node:
     kids: list[Node] = field(default_factory=list)
     text: str = ""
     apart: bool = False
+    worded: bool = False
     slot: bool = False
     optional: bool = False
     repeated: bool = False
@@ -84,9 +89,11 @@ def parse(page: str | None) -> Node:
         given = {a.lower(): x or y or z or "" for a, x, y, z in ATTRIBUTE.findall(m[3] or "")}
         names = tuple(sorted({w.lower() for w in f"{given.get('class', '')} {given.get('id', '')}".split() if not re.search(r"\d", w)}))
         node = Node(tag, names)
-        parts = {p for w in names for p in re.split(r"[-_]|(?<=[a-z])(?=[A-Z])", w)}
-        node.apart = tag in APART or given.get("role", "").lower() in APART_ROLES or bool(parts & APART_WORDS) or "hidden" in given or given.get("aria-hidden", "").lower() == "true" or bool(re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", given.get("style", "").lower()))
+        node.apart = tag in APART or given.get("role", "").lower() in APART_ROLES or "hidden" in given or given.get("aria-hidden", "").lower() == "true" or bool(re.search(r"display\s*:\s*none|visibility\s*:\s*hidden", given.get("style", "").lower()))
+        node.worded = tag not in KEPT and any(map(names_apart, names))
         stack[-1].kids.append(node)
+        if tag in ("svg", "math") and (m[3] or "").rstrip().endswith("/"):
+            continue  # of another language, where a tag may close itself
         if tag in RAW:
             end = re.compile(rf"</{re.escape(tag)}(?=[\s/>])[^>]*>?", re.I).search(page, at)
             if end is None and tag in ("title", "textarea"):
@@ -96,9 +103,60 @@ def parse(page: str | None) -> Node:
             stack.append(node)
             if len(stack) > 400:  # deeper elements become siblings; their text stays
                 stack.pop()
+    settle(root)
     return root
 
 
+def names_apart(word: str) -> bool:
+    parts = set(re.split(r"[-_]", word))
+    return bool(parts & APART_WORDS) and not parts & FLAGS
+
+
+def settle(root: Node) -> None:
+    """Elements with words of APART_WORDS become apart, other than those that hold a page's own article.
+
+    These hold a `main` or, where no `article` with text stands outside of them, the longest article; on a page without
+    either, what holds all of its text and parts that are apart themselves is its layout."""
+    found: list[tuple[str, int, list[Node]]] = []
+
+    def size(n: Node) -> int:
+        return 0 if n.apart else len(n.text.strip()) + sum(map(size, n.kids))
+
+    def walk(n: Node, above: list[Node]) -> None:
+        if n.apart:
+            return
+        if n.worded:
+            above = [*above, n]
+        if n.tag in MAIN and (chars := size(n)):
+            found.append((n.tag, chars, above))
+        for k in n.kids:
+            walk(k, above)
+
+    walk(root, [])
+    holders = [n for tag, _, above in found if tag == "main" for n in above]
+    articles = [(chars, above) for tag, chars, above in found if tag == "article"]
+    if articles and all(above for _, above in articles):
+        holders += max(articles, key=lambda a: a[0])[1]
+    if not found:
+        outer = root
+        while outer is not None:
+            inner = [k for k in outer.kids if size(k)]
+            outer = inner[0] if len(inner) == 1 else None
+            if outer is not None and outer.worded and any(k.apart or k.worded for k in below(outer)):
+                holders.append(outer)
+    for n in holders:
+        n.worded = False
+    for n in below(root):
+        n.apart |= n.worded
+
+
+def below(n: Node) -> Iterator[Node]:
+    todo = list(n.kids)
+    while todo:
+        yield (k := todo.pop())
+        todo += k.kids
+
+
 def copy(node: Node) -> Node:
     """A page as the first wrapper: neighbours of one kind are folded into a repeated group."""
     out = Node(node.tag, node.marks, text=" ".join(node.text.split()), apart=node.apart)

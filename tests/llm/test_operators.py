@@ -115,6 +115,22 @@ def test_html_keeps_what_one_page_has():
     assert got == ["T0 Own 0", "T1 Own 1 Q", "T2 Own 2 Once Only here", "T3 Own 3 All of it", "T4 Own 4", "T5 Own 5", "T6 Own 6"]
 
 
+def test_html_class_words_of_wrappers():
+    def text(page):
+        tree = html.parse(page)
+        return html.extract(tree, html.infer([tree]))
+
+    side = "<div class='sidebar'>S</div>"
+    assert text(f"<html class='no-menu'><body class='right-sidebar nav-below-header'><p>A</p>{side}</body></html>") == "A"
+    assert text(f"<body><div id='page' class='with-sidebar'><p>A</p>{side}</div></body>") == "A"
+    assert text(f"<body><div class='right-sidebar'><p>A</p>{side}</div></body>") == "A"
+    assert text(f"<div class='right-sidebar'><div><main class='has-comments'><p>A</p></main></div>{side}</div>") == "A"
+    assert text(f"<div class='right-sidebar'><article class='post comments-open social'><p>A</p></article>{side}</div>") == "A"
+    assert text("<article class='post'><p>A</p></article><div class='comments'><article class='comment'>no, and longer</article></div>") == "A"
+    assert text("<p>A<svg width='1' /> B</p><math/><p>C</p><svg><text>no</text></svg>") == "A B C"
+    assert text("<div class='cookie-notice'>no</div><p>A</p>") == "A" and text("<div class='menu'>no</div>") == ""
+
+
 def test_jaccard(docs):
     got = {(r.doc_id, r.n_shingles): r.component_id for r in jaccard.classes(docs).collect()}
     by_id = {k[0]: v for k, v in got.items()}
