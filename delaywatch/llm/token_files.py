@@ -149,14 +149,6 @@ def storage(uri: str):
     return fs.FileSystem.from_uri(uri if "://" in uri or uri.startswith("file:") else "file://" + uri)
 
 
-def encoder(path: str):
-    from tokenizers import Tokenizer
-
-    t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True  # their strings in a text are ordinary text
-    return t
-
-
 #: Characters that are encoded at a time (more if one text is longer).
 BATCH_CHARS = 1_000_000
 #: Words that a worker process remembers.
@@ -165,16 +157,20 @@ MEMO = 1_000_000
 
 class Words:
     """Encodes texts by the tokenizers library, each distinct word once; for tokenizers that encode the matches of
-    `pattern` apart from each other, as byte-level BPE does. Without a pattern, whole texts go through the library."""
+    `pattern` apart from each other, as byte-level BPE does. Texts that hold an added token, which the library finds before
+    it cuts words, go through it whole, as do all texts without a pattern or with a normalizer."""
 
     def __init__(self, path: str, pattern: str | None, end_id: int | None):
         import os
 
+        from tokenizers import Tokenizer
+
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
-        self.library = encoder(path)
+        self.library = Tokenizer.from_file(path)
         self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
         self.code, self.words = "H" if self.kind == "<u2" else "I", {}
-        self.cut = cutter(pattern) if pattern else None
+        self.cut = cutter(pattern) if pattern and self.library.normalizer is None else None
+        self.added = [t.content for t in self.library.get_added_tokens_decoder().values() if t.content]
         self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
 
     def batch(self, texts: list[str]) -> list[bytes]:
@@ -184,6 +180,13 @@ class Words:
         """Distinct words are encoded once in a batch and remembered while there is room."""
         if not self.cut:
             return self.batch(texts)
+        whole = [i for i, x in enumerate(texts) if any(t in x for t in self.added)]
+        if whole:
+            out, rest = [b""] * len(texts), sorted(set(range(len(texts))).difference(whole))
+            for at in (whole, rest):
+                for i, found in zip(at, (self.batch if at is whole else self.ids)([texts[i] for i in at])):
+                    out[i] = found
+            return out
         known, parts = self.words, list(map(self.cut, texts))
         need = list(set().union(*parts).difference(known))
         found = dict(zip(need, self.batch(need)))
@@ -214,7 +217,7 @@ def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, pattern: str
     from executors; by default it's a new one in the shared folder. `tokenizer` is a file of the tokenizers library on all
     executors. Null texts are empty; end_id (None: nothing) ends each document; repeated rows and keys stay, in order of
     hash. Texts are encoded whole, word by word where `pattern`
-    says what the tokenizer takes for a word. No rows give a manifest without shards."""
+    says what the tokenizer takes for a word; added tokens in a text are matched as the library does by default. No rows give a manifest without shards."""
     spark: SparkSession = docs.sparkSession
     folder = folder or new_path(spark, "tokens")
     rows = docs.select(F.col(key).cast("long").alias("k"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))

@@ -179,6 +179,20 @@ def test_token_files(spark, docs, tmp_path):
     assert token_files.read(spark, token_files.write(docs.where("false"), path, folder=f"file://{tmp_path}/b")).count() == 0
 
 
+def test_token_files_match_added_tokens(spark, tmp_path):
+    from tokenizers import Tokenizer
+
+    ship(spark)
+    path = _tokenizer_assets.path("byte_bpe_50k.json")
+    t = Tokenizer.from_file(path)
+    token = next(iter(t.get_added_tokens_decoder().values())).content
+    texts = ["plain text", f"a {token} b", token, f"x{token}{token} y", f" {token[:-1]} end", "", f"\n{token}\n\n"]
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    folder = token_files.write(d, path, pattern=_tokenizer_assets.PATTERN, folder=f"file://{tmp_path}/c")
+    got = sorted(token_files.read(spark, folder, payload=True).collect(), key=lambda r: r.start)
+    assert [np.frombuffer(g.ids, "<u4").tolist() for g in got] == [t.encode(x, add_special_tokens=False).ids + [2] for x in texts]
+
+
 def test_perfect_hash():
     keys = np.arange(1, 20_001, dtype=np.uint64) * np.uint64(0x9E3779B97F4A7C15)
     h = token_files.PerfectHash.build(keys, np.arange(20_000))
