@@ -7,6 +7,8 @@ from collections.abc import Iterator
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from .common import materialize
+
 #: States: nothing said yet, then the role that spoke last.
 STATES = ("", "system", "user", "assistant")
 #: Which role may speak after which.
@@ -15,6 +17,8 @@ COST = {"keep": 0, "relabel": 2, "merge": 1, "insert": 3}
 NEVER = 10**9
 #: Turns of one conversation that a task repairs at a time.
 CHUNK = 1024
+#: Characters of a text that ranges are dealt by.
+PREFIX = 256
 
 
 def moves(state: str, role: str | None) -> list[tuple[int, str, str, str, str]]:
@@ -90,14 +94,22 @@ def repair(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
     keep 0, merge into the turn before 1, relabel 2, insert an empty turn 3 (costs add up). Joining the pieces of
     a conversation in order of seq gives its rendering; the last piece closes it. Turns come in the order of turn
     (null first), role, text. Unknown or null roles fit none and are relabelled; null texts render as empty. Null
-    conversation ids are one conversation. Conversations of any length are repaired in chunks, joined exactly by least
-    sums of costs; no task holds a long conversation whole. Repeated turns are turns of their own. No rows, no rows."""
+    conversation ids are one conversation. Rows are dealt into sorted ranges and chunks cut
+    by position there, so that conversations of any length, with whatever turns, are repaired CHUNK rows at a time and
+    joined exactly by least sums of costs; no task holds a long conversation's texts whole, one the sums of its chunks. Repeated turns are turns of their own. No rows, no rows."""
     rows = turns.select(F.col(conv).alias("c"), F.col(turn).cast("long").alias("t"), F.col(role).cast("string").alias("r"), F.col(text).cast("string").alias("x"))
-    rows = rows.withColumn("chunk", F.coalesce(F.floor(F.col("t") / CHUNK), F.lit(-(1 << 40))).cast("long"))
+    # Equal short texts are spread over ranges; longer ones that begin alike stay in one, so borders need no whole text.
+    short = F.length(F.coalesce("x", F.lit(""))) <= PREFIX
+    spread = rows.withColumn("u", F.when(short, F.xxhash64(F.monotonically_increasing_id())).otherwise(0))
+    order = [F.col(k).asc_nulls_first() for k in ("c", "t", "r")]
+    spread = spread.repartitionByRange(*order, F.substring("x", 1, PREFIX).asc_nulls_first(), short.desc(), "u")
+    placed = spread.sortWithinPartitions(*order, F.col("x").asc_nulls_first()).drop("u").withColumn("i", F.monotonically_increasing_id())
+    # Written once: borders drawn again could cut elsewhere.
+    rows = materialize(placed, "turns").withColumn("chunk", F.expr(f"i div {CHUNK}"))
     kind = rows.schema["c"].dataType.simpleString()
 
     def ordered(b):
-        return b.sort_values(["t", "r", "x"], na_position="first", kind="stable")
+        return b.sort_values("i")
 
     def sums(b):
         import pandas as pd
@@ -109,6 +121,7 @@ def repair(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
         import pandas as pd
 
         b, k = b.sort_values("chunk"), len(STATES)
+        before = (b["n"].cumsum() - b["n"]).tolist()
         costs = [[0] + [NEVER] * (k - 1)]
         for flat in b["costs"]:
             costs.append([min(costs[-1][i] + int(flat[i * k + j]) for i in range(k)) for j in range(k)])
@@ -117,7 +130,7 @@ def repair(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
         for n in range(len(b) - 1, -1, -1):
             flat = b["costs"].iloc[n]
             frm = min(range(k), key=lambda i: (min(costs[n][i] + int(flat[i * k + at]), NEVER), i))
-            out.append((b["c"].iloc[n], b["chunk"].iloc[n], frm, at, int(b["n"].iloc[:n].sum()), last))
+            out.append((b["c"].iloc[n], b["chunk"].iloc[n], frm, at, before[n], last))
             at, last = frm, False
         return pd.DataFrame(out, columns=["c", "chunk", "enter", "leave", "before", "last"])
 

@@ -95,6 +95,31 @@ def test_chat_is_least_cost(spark):
         assert all(b in chat.LEGAL[a] for a, b in zip(["", *shown], shown))
 
 
+def test_chat_cuts_by_position(spark, monkeypatch):
+    ship(spark)
+    held = []
+    # Null ids, null and repeated turns: 5000 rows that values of turn don't part.
+    rows = [(None, None if i % 2 else 3, ("user", "assistant", None)[i % 3], f"t{i % 7}") for i in range(4000)] + [(None, None, "user", "same")] * 1000 + [(1, t, ("user", "assistant")[t], "x") for t in range(2)]
+    d = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    cut = chat.materialize
+
+    def seen(df, tag):
+        out = cut(df, tag)
+        held.append(out.groupBy(chat.F.expr(f"i div {chat.CHUNK}")).count().agg({"count": "max"}).first()[0])
+        return out
+
+    monkeypatch.setattr(chat, "materialize", seen)
+    got = chat.repair(d).orderBy("seq").collect()
+    mine = [r for r in got if r.conv_id is None]
+    assert len(got) == 5002 and [r.seq for r in mine] == list(range(5000)) and max(held) <= chat.CHUNK
+    key = lambda t, r: ((t is not None, t or 0), (r is not None, r or ""))
+    assert [key(r.turn, r.role) for r in mine] == sorted(key(r[1], r[2]) for r in rows if r[0] is None)
+    costs = [0] + [chat.NEVER] * 3
+    for r in mine:
+        costs = chat.step(costs, chat.known(r.role))
+    assert sum(r.cost for r in mine) == min(costs) and sum(r.piece.endswith("<|end|>\n") for r in got) == 2
+
+
 def test_html(spark):
     ship(spark)
     page = "<html><body><nav>Menu</nav><div class='cookie-notice'>ok</div><article><h1>T{0}</h1><p>Fish &amp; <b>ch</b>ips {0}<p>x<ul><li>a<li>b</ul></article><div id=comments><p>no</p></div><footer>f</footer>"
