@@ -85,7 +85,7 @@ def fingerprints(docs: DataFrame, key: str = "doc_id", text: str = "text") -> Da
 
     def run(batches: Iterator) -> Iterator:
         for b in batches:
-            yield b[["k"]].assign(f=[least(hashes(phrases(x))).tobytes().hex() for x in b["x"]])
+            yield b[["k"]].assign(f=[signature(least(phrases(x))).tobytes().hex() for x in b["x"]])
 
     kind = docs.schema[key].dataType.simpleString()
     rows = docs.select(F.col(key).alias("k"), F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))

@@ -250,3 +250,9 @@ def test_lempel_ziv(docs):
         assert (g.n_chars, g.edited_sha256) == (len(own), hashlib.sha256(new.encode()).hexdigest())
         assert g.fingerprint == sig(own).tobytes().hex() and g.edited_fingerprint == sig(new).tobytes().hex()
         assert g.near_next == lempel_ziv.likeness(sig(own), sig(nxt))
+
+
+def test_fingerprints_are_those_of_compare_edits(docs):
+    d = docs.where("doc_id is not null and source is not null").dropDuplicates(["doc_id"])
+    own = {r.doc_id: r.fingerprint for r in lempel_ziv.compare_edits(d).collect()}
+    assert {r.doc_id: r.fingerprint for r in lempel_ziv.fingerprints(d).collect()} == own and len(own) > 5
