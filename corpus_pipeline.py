@@ -47,7 +47,7 @@ def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 STAGES = [("toxicity", clean), ("n-gram Jaccard join", distinct), ("mixing sources", mixed), ("byte-level BPE", encoded)]
 
-#: Trained scores and merges by rank aren't expressed in SQL; tests compare the stages with brute force.
+#: Trained scores and merges by rank aren't expressed in SQL; no test compares the stages with brute force yet.
 ORACLE_SQL = None
 
 

@@ -256,3 +256,32 @@ def test_fingerprints_are_those_of_compare_edits(docs):
     d = docs.where("doc_id is not null and source is not null").dropDuplicates(["doc_id"])
     own = {r.doc_id: r.fingerprint for r in lempel_ziv.compare_edits(d).collect()}
     assert {r.doc_id: r.fingerprint for r in lempel_ziv.fingerprints(d).collect()} == own and len(own) > 5
+
+
+def test_jaccard_against_all_pairs(spark, monkeypatch):
+    ship(spark)
+    monkeypatch.setattr(jaccard, "BLOCK", 16)
+    rng = np.random.default_rng(5)
+    texts = []
+    for b in range(4):
+        base = [f"b{b}w{i}" for i in range(120)]
+        for _ in range(60):  # edits of up to 6 words: overlaps on both sides of 75 %
+            own = list(base)
+            for at in rng.integers(0, 120, rng.integers(0, 7)):
+                own[at] = f"e{rng.integers(0, 10**6)}"
+            texts.append(" ".join(own))
+    sets = [{tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in map(str.split, texts)]
+    root = list(range(len(texts)))
+
+    def top(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for i, x in enumerate(sets):
+        for j in range(i):
+            if 4 * len(x & sets[j]) >= 3 * len(x | sets[j]):
+                root[max(top(i), top(j))] = min(top(i), top(j))
+    d = spark.createDataFrame(list(enumerate(texts)), "doc_id long, text string")
+    got = {r.doc_id: (r.n_shingles, r.component_id) for r in jaccard.classes(d).collect()}
+    assert got == {i: (len(x), top(i)) for i, x in enumerate(sets)} and len({c for _, c in got.values()}) > 4
