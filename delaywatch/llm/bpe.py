@@ -14,6 +14,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from .common import memory_of
 from .cutting import Encoder
 
 #: Buckets of the literal rank map: an array is indexed by hash, then a few keys are compared.
@@ -143,16 +144,13 @@ class Coder:
         return decode(np.frombuffer(ids, "<u4").tolist(), self.pieces)
 
 
-_coders: dict[int, Coder] = {}
-
-
 def coder_of(shared, pattern: str) -> Coder:
     """The coder of this worker process for a broadcast; only the last one is kept."""
-    values = shared.value
-    if id(values) not in _coders:
-        _coders.clear()
-        _coders[id(values)] = Coder(*values, pattern)
-    return _coders[id(values)]
+    values, held = shared.value, memory_of("bpe")
+    if held.get("of") is not values:
+        held.clear()
+        held.update(of=values, coder=Coder(*values, pattern))
+    return held["coder"]
 
 
 def code(docs: DataFrame, rank_file: str, pattern: str, text: str = "text", keep: tuple[str, ...] = ("doc_id",), payload: bool = False) -> DataFrame:

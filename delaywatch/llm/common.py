@@ -1,14 +1,14 @@
-"""Helpers shared by the operators of this subpackage: shared storage, table access and connected components."""
+"""Helpers shared by the operators of this subpackage: table access, memory of workers and connected components."""
 
 from __future__ import annotations
 
-import tempfile
-import uuid
+import ctypes
+import gc
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import ship
+from ..session import discard, materialize, new_path, shared_dir, ship  # noqa: F401  used by the operators through this module
 
 #: Words of the contracts: maximal runs of characters other than space, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -19,57 +19,57 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def shared_dir(spark: SparkSession) -> str:
-    """Folder that driver and executors share: spark.checkpoint.dir as the session has it.
+_remembered: dict[str, dict] = {}
 
-    Only where it is unset (tests, one machine) a temporary folder is made and kept in the session's settings."""
-    found = spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("delaywatch.shared.dir", None)
-    if not found:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that all executors share")
-        found = "file://" + tempfile.mkdtemp(prefix="delaywatch-")
-        spark.conf.set("delaywatch.shared.dir", found)
-    return found.rstrip("/")
 
+def memory_of(operator: str) -> dict:
+    """What this worker process remembers for one operator, from task to task.
 
-def new_path(spark: SparkSession, tag: str) -> str:
-    """A path in the shared folder that is removed when the driver's JVM ends."""
-    path = f"{shared_dir(spark)}/{tag}-{uuid.uuid4().hex}"
-    jvm, conf = spark.sparkContext._jvm, spark.sparkContext._jsc.hadoopConfiguration()
-    p = jvm.org.apache.hadoop.fs.Path(path)
-    p.getFileSystem(conf).deleteOnExit(p)
-    return path
+    Executors reuse worker processes for all operators. The first task of another one empties what the others
+    remembered and gives the memory back, so that a chain of operators needs no more than its largest."""
+    if operator not in _remembered:
+        _remembered.clear()
+        release()
+        _remembered[operator] = {}
+    return _remembered[operator]
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Cut lineage: write to the shared folder as Parquet and read it back. Lost executors don't lose it."""
-    spark = df.sparkSession
-    path = new_path(spark, tag)
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def release() -> None:
+    """Give freed memory back to the operating system."""
+    import pyarrow as pa
+
+    gc.collect()
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim:
+        trim(0)
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Label every vertex of undirected `edges` (a, b) with the smallest vertex it can reach: rows (v, root).
 
     Alternates two contractions: each vertex hangs its larger neighbours under the smallest neighbour (large star),
-    then its smaller ones (small star). The number of edges never grows, no vertex's neighbours are gathered in one
-    task (minimum by partial aggregation, then a join), and the rounds are logarithmic. Works for any orderable type.
-    Null ends and loops are ignored; no edges give no rows."""
+    then its smaller ones (small star). The number of edges never grows and the rounds are logarithmic: 60 are enough for
+    any number of vertices that can be stored, and more raise an error. Minima are written before they are joined to the
+    edges, so that both sides of the join are plain shuffles and Spark splits the rows of a vertex with very many
+    neighbours over tasks (adaptive skew joins). Works for any orderable type. Null ends and loops are ignored; no edges
+    give no rows."""
     e = edges.select("a", "b").where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     e = materialize(e, "cc")
     for _ in range(max_rounds):
         both = e.select("a", "b").union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m"))
-        large = both.join(low, "a").where("b > a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
-        low = large.groupBy("a").agg(F.min("b").alias("m"))
-        small = large.join(low, "a")
+        low = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), "cc-low")
+        large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        large = materialize(large, "cc-large")
+        least = materialize(large.groupBy("a").agg(F.min("b").alias("m")), "cc-low")
+        small = large.join(least, "a")
         small = small.select("a", F.col("m").alias("b")).union(small.where("b <> m").select(F.col("b").alias("a"), F.col("m").alias("b"))).distinct()
         new = materialize(small, "cc")
-        # Settled when the edges are stars: no root has an edge of its own.
-        roots = new.select(F.col("b").alias("a")).distinct()
+        discard(e, low, large, least)
         e = new
-        if new.join(roots, "a", "left_semi").isEmpty() and new.groupBy("a").count().where("count > 1").isEmpty():
+        # Settled when the edges are stars: no root has an edge of its own.
+        roots = e.select(F.col("b").alias("a")).distinct()
+        if e.join(roots, "a", "left_semi").isEmpty() and e.groupBy("a").count().where("count > 1").isEmpty():
             break
     else:
         raise RuntimeError("connected components did not settle")

@@ -62,7 +62,7 @@ class Encoder:
     """Joins the encodings of a text's words. Under the published pattern a word never reaches over a single space, so
     what stands between such spaces is remembered whole, as well as the words."""
 
-    def __init__(self, pattern: str, word: Callable[[str], bytes], words: int = 400_000, runs: int = 150_000):
+    def __init__(self, pattern: str, word: Callable[[str], bytes], words: int = 250_000, runs: int = 100_000):
         self.words, self.cut, self.known = Remembered(word, words), cutter(pattern), pattern == PUBLISHED
         self.runs = Remembered(lambda run: b"".join(map(self.words.__getitem__, self.cut(" " + run))), runs)
 

@@ -9,7 +9,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import connected_components, materialize
+from .common import connected_components, discard, materialize, memory_of
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 #: Tokens that a range of the token index holds on average.
@@ -69,6 +69,7 @@ def index_tokens(docs: DataFrame, n: int, bits: int, key: str, text: str) -> Dat
         import pandas as pd
         from pyspark import TaskContext
 
+        memory_of("jaccard")
         task, memo, number = TaskContext.get().partitionId(), {}, {}
         tokens, lens, held, ids = [], [], 0, []
 
@@ -173,8 +174,19 @@ def survivors(percent: int, bits: int):
     return run
 
 
+def prefix(tokens: np.ndarray, df: np.ndarray, size: int, k: int) -> np.ndarray:
+    """The first `size` tokens of a text under the k-th global order."""
+    h = mixed(tokens, k)
+    return tokens[np.lexsort((h, df))[:size] if k == 0 else np.argsort(h, kind="stable")[:size]]
+
+
+def prefix_size(n: int, stored: int, percent: int) -> int:
+    """Tokens that a partner must share one of; tokens of this text alone aren't stored and come first in every order."""
+    return stored - int(needed(np.array([n]), percent)[0]) + 1
+
+
 def prefixes(percent: int):
-    """Tokens that a partner must share under each global order: (order, token, vertex)."""
+    """Tokens that a partner must share one of under each global order: (order, token, vertex)."""
 
     def run(batches):
         import pandas as pd
@@ -183,22 +195,19 @@ def prefixes(percent: int):
             vertex, order, token = [], [], []
             for v, n, t, d in zip(b["v"], b["n"], b["tokens"], b["df"]):
                 t, d = np.frombuffer(t, "<u8"), np.frombuffer(d, "<u2")
-                size = len(t) - int(needed(np.array([n]), percent)[0]) + 1  # tokens of one text alone come first in every order
                 for k in range(ORDERS):
-                    h = mixed(t, k)
-                    first = np.lexsort((h, d))[:size] if k == 0 else np.argsort(h, kind="stable")[:size]
+                    first = prefix(t, d, prefix_size(n, len(t), percent), k)
                     vertex.append(np.full(len(first), v))
                     order.append(np.full(len(first), k))
-                    token.append(t[first].astype(np.int64))
+                    token.append(first.astype(np.int64))
             if vertex:
                 yield pd.DataFrame({"o": np.concatenate(order), "t": np.concatenate(token), "v": np.concatenate(vertex)})
 
     return run
 
 
-def overlaps(x: list[np.ndarray], y: list[np.ndarray] | None) -> np.ndarray:
-    """Sizes of all intersections between two lists of sorted sets (or within one)."""
-    sides = x + (y or [])
+def overlaps(sides: list[np.ndarray]) -> np.ndarray:
+    """Sizes of all intersections within a list of sorted sets, above the diagonal."""
     rows = np.repeat(np.arange(len(sides)), [len(s) for s in sides])
     _, col, df = np.unique(np.concatenate(sides), return_inverse=True, return_counts=True)
     out = np.zeros((len(sides), len(sides)), np.int64)
@@ -221,34 +230,56 @@ def overlaps(x: list[np.ndarray], y: list[np.ndarray] | None) -> np.ndarray:
     return out
 
 
+def verified(group, percent: int) -> list[tuple[int, int]]:
+    """A forest of the links among some texts: candidates are pairs of one group, of different sides if there are two,
+    that share a prefix token under every order; only these are verified."""
+    v, n, g, side = (group[c].to_numpy() for c in ("v", "n", "g", "side"))
+    sets = [np.frombuffer(t, "<u8") for t in group["tokens"]]
+    dfs = [np.frombuffer(d, "<u2") for d in group["df"]]
+    candidate = np.triu(g[:, None] == g[None, :], 1)
+    if (side == 1).any():
+        candidate &= side[:, None] != side[None, :]
+    for k in range(ORDERS):
+        if candidate.any():
+            candidate &= overlaps([np.sort(prefix(t, d, prefix_size(m, len(t), percent), k)) for t, d, m in zip(sets, dfs, n)]) > 0
+    i, j = np.nonzero(candidate)
+    if not len(i):
+        return []
+    live = np.unique(np.r_[i, j])
+    c = overlaps([sets[x] for x in live])[np.searchsorted(live, i), np.searchsorted(live, j)]
+    ok = 100 * c >= percent * (n[i] + n[j] - c)
+    up = list(range(len(v)))
+
+    def top(a):
+        while up[a] != a:
+            up[a] = up[up[a]]
+            a = up[a]
+        return a
+
+    out = []
+    for a, b in zip(i[ok].tolist(), j[ok].tolist()):
+        x, y = top(a), top(b)
+        if x != y:
+            up[max(x, y)] = min(x, y)
+            out.append((v[a], v[b]))
+    return out
+
+
 def compare(percent: int):
     def run(group):
-        """Forest of the links found in one task."""
+        """Links found in one task: two blocks of a group, or whole groups, of which about BLOCK texts are held at a time."""
         import pandas as pd
 
         group = group.drop_duplicates("v").sort_values(["side", "g", "n", "v"], kind="stable")
-        v, n, g, side = (group[c].to_numpy() for c in ("v", "n", "g", "side"))
-        sets = [np.frombuffer(t, "<u8") for t in group["tokens"]]
-        both = overlaps(sets, None)
-        i, j = np.nonzero(both)
-        c = both[i, j]
-        ok = (g[i] == g[j]) & (100 * c >= percent * (n[i] + n[j] - c))
-        if (side == 1).any():
-            ok &= side[i] != side[j]
-        up = list(range(len(v)))
-
-        def top(a):
-            while up[a] != a:
-                up[a] = up[up[a]]
-                a = up[a]
-            return a
-
-        out = []
-        for a, b in zip(i[ok].tolist(), j[ok].tolist()):
-            x, y = top(a), top(b)
-            if x != y:
-                up[max(x, y)] = min(x, y)
-                out.append((v[a], v[b]))
+        if (group["side"] == 1).any():
+            cuts = [0, len(group)]
+        else:
+            g = group["g"].to_numpy()
+            cuts = [0]
+            for end in [*np.flatnonzero(g[1:] != g[:-1]) + 1, len(g)]:
+                if end - cuts[-1] >= BLOCK or end == len(g):
+                    cuts.append(int(end))
+        out = [link for i, j in zip(cuts, cuts[1:]) for link in verified(group.iloc[i:j], percent)]
         return pd.DataFrame(out, columns=["a", "b"]).astype("int64")
 
     return run
@@ -260,8 +291,9 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 75, key: str = "doc_
     Steps, all over whole texts: (1) an index of all shingles, written once, range by range, finds those of a single
     text; a text with too few others links with nothing. (2) For the rest, a pair must share a token of the prefixes
     under each of several global orders. Texts are grouped by shared prefix tokens for every order, and these groupings
-    are intersected, without making pairs. (3) Groups are compared exactly, in blocks of about 1024 texts of like size;
-    tasks return a forest of the links. Copies are one vertex throughout. No cap on groups or tokens.
+    are intersected, without making pairs. (3) Groups meet in blocks of about 1024 texts of like size; there, pairs that
+    share a prefix token under every order are the candidates, which are verified by their overlap. Tasks return a
+    forest of the links. Copies are one vertex throughout. No cap on groups or tokens.
     Letters A-Z are lowered; words part at white space of ASCII. Null texts and texts without words have no shingles and
     their own class. Null keys are allowed; a class is named by its smallest key. Repeated rows stay. Keys are whole
     numbers. Shingles are 64-bit hashes cut to 32 bits and the range's number, at least 40 bits in all and more for
@@ -292,6 +324,7 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 75, key: str = "doc_
     hubs = tokens.groupBy("o", "t").agg(F.min("v").alias("m"), F.count("*").alias("c")).where("c > 1")
     star = tokens.join(hubs.select("o", "t", "m"), ["o", "t"]).where("v <> m").select(F.struct("o", F.col("v").alias("x")).alias("a"), F.struct("o", F.col("m").alias("x")).alias("b")).distinct()
     by_order = connected_components(star).select(F.col("v.o").alias("o"), F.col("v.x").alias("v"), F.col("root.x").alias("r"))
+    discard(tokens)
     # A partner is in the same group under every order, so only texts that have a group in each of them go on.
     groups = by_order.groupBy("v").agg(F.count("*").alias("c"), F.sort_array(F.collect_list(F.struct("o", "r"))).alias("rs")).where(F.col("c") == ORDERS).select("v", F.xxhash64("rs").alias("g"))
     groups = materialize(alive.select("v", "n").join(groups, "v"), "jaccard-groups")
@@ -312,9 +345,10 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 75, key: str = "doc_
     meet = meet.select(F.col("x.block").alias("bx"), F.col("y.block").alias("by"), F.concat_ws("|", "x.block", "y.block").alias("task"))
     ends = meet.select("task", F.col("bx").alias("block"), F.lit(0).alias("side")).union(meet.where("bx <> by").select("task", F.col("by").alias("block"), F.lit(1).alias("side")))
     large = ends.join(big.select("v", "g", "block"), "block").select("v", "g", "task", "side")
-    work = small.union(large).join(alive.select("v", "n", "tokens"), "v")
-    links = work.groupBy("task").applyInPandas(compare(percent), "a long, b long")
-    comp = connected_components(materialize(links, "jaccard-links"))
+    work = small.union(large).join(alive.select("v", "n", "tokens", "df"), "v")
+    links = materialize(work.groupBy("task").applyInPandas(compare(percent), "a long, b long"), "jaccard-links")
+    discard(alive, groups)
+    comp = connected_components(links)
     own = narrow.withColumn("v", F.when(F.col("n") > 0, F.xxhash64("whole", "n")))
     copies = own.where("v is not null").groupBy("v").agg(F.min("k").alias("rep"))
     named = copies.join(comp, "v", "left").withColumn("root", F.coalesce("root", "v"))

@@ -3,50 +3,77 @@
 from __future__ import annotations
 
 import math
-from collections.abc import Callable
-
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import WORD, materialize
+from .common import WORD, discard, materialize
 
 #: Rates are kept in whole units of this fraction of a copy, so that sums don't depend on their order.
 UNIT = 1 << 20
-#: The dual has one variable for each source; more sources than this raise an error instead of filling the driver.
-MAX_SOURCES = 100_000
+#: Bounds of the dual variables before a step has passed them.
+FAR = 1e6
+
 
+def numbered(sources: DataFrame, parts: int) -> DataFrame:
+    """Sources with their number `i` in code-point order, null last: counted within sorted ranges, then the ranges are added up."""
+    ranged = sources.repartitionByRange(parts, F.col("s").asc_nulls_last()).withColumn("part", F.spark_partition_id())
+    ranged = materialize(ranged, "mix-sources")
+    ahead = Window.orderBy("part").rowsBetween(Window.unboundedPreceding, -1)  # a row for each range
+    before = ranged.groupBy("part").agg(F.count("*").alias("n_part")).select("part", F.coalesce(F.sum("n_part").over(ahead), F.lit(0)).alias("ahead"))
+    within = Window.partitionBy("part").orderBy(F.col("s").asc_nulls_last())
+    return ranged.withColumn("nth", F.row_number().over(within) - 1).join(before, "part").withColumn("i", F.col("nth") + F.col("ahead")).drop("part", "nth", "ahead")
 
-def cycled(weights: tuple[float, ...]) -> Callable[[int], float]:
-    return lambda i: weights[i % len(weights)]
 
+def targets(sources: DataFrame, weights: tuple[float, ...], share: float, most: float) -> DataFrame:
+    """Adds `goal`: `share` times all words dealt by weight; what exceeds `most` times a source's words is dealt again.
 
-def targets(sizes: list[float], weights: list[float], total: float, most: float) -> list[float]:
-    """Share `total` by weight; what exceeds `most` times a source's size is shared again among the others."""
-    out, free, left = [0.0] * len(sizes), [i for i, s in enumerate(sizes) if s > 0], total
-    while free:
-        w = sum(weights[i] for i in free)
-        over = [i for i in free if left * weights[i] / w > most * sizes[i]]
-        for i in over or free:
-            out[i] = most * sizes[i] if over else left * weights[i] / w
-        if not over:
+    A source stops at its bound when the words for a unit of weight exceed bound / weight. That level only rises, and
+    each round reads three sums; rounds end when no further source stops."""
+    w = F.element_at(F.lit(list(map(float, weights))), (F.pmod("i", F.lit(len(weights))) + 1).cast("int"))
+    dealt = materialize(sources.withColumn("w", w), "mix-weights")
+    live = dealt.where("total > 0")
+    bound = F.col("total") * F.lit(float(most)) / F.col("w")
+    level, stopped = 0.0, -1
+    everything = live.agg(F.sum("total")).first()[0] or 0
+    while True:
+        is_over = bound < level
+        sums = live.agg(F.sum(F.when(is_over, F.col("total")).otherwise(0)).alias("held"), F.sum(F.when(is_over, 0.0).otherwise(F.col("w"))).alias("w"), F.sum(is_over.cast("long")).alias("n")).first()
+        if sums["n"] is None or sums["n"] == stopped:
             break
-        left -= sum(out[i] for i in over)
-        free = [i for i in free if i not in set(over)]
-    return out
+        stopped = sums["n"]
+        level = (share * everything - most * sums["held"]) / sums["w"] if sums["w"] else math.inf
+    most_of = F.col("total") * F.lit(float(most))
+    return dealt.withColumn("goal", F.when(F.col("total") == 0, 0.0).when(bound < level, most_of).otherwise(F.least(most_of, F.col("w") * F.lit(level)))).drop("w")
 
 
 def words(text: str) -> Column:
     return F.coalesce(F.regexp_count(F.col(text), F.lit(WORD)), F.lit(0)).cast("long")
 
 
-def balance(docs: DataFrame, source: str = "source", text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = (), weights: Callable[[int], float] = cycled((3, 1, 2)), share: float = 1.5, most: float = 2.0, tolerance: float = 1e-9, max_steps: int = 80) -> DataFrame:
+def newton(tolerance: float) -> list[Column]:
+    """t, low, high and todo after a step of Newton's method that stays within the bracket (low, high), which shrinks.
+
+    t is rounded, so that sums added up in another order give the same rates."""
+    t, got, goal = F.col("t"), F.col("got"), F.col("goal")
+    less = got < goal
+    low, high = F.when(less, t).otherwise(F.col("low")), F.when(less, F.col("high")).otherwise(t)
+    step = F.when(F.col("slope") > 0, t + (goal - got) / F.col("slope"))
+    widened = F.when(high == FAR, 2 * t + 1).when(low == -FAR, 2 * t - 1).otherwise((low + high) / 2)
+    step = F.round(F.when((step > low) & (step < high), step).otherwise(widened), 10)
+    near = F.abs(got - goal) <= tolerance * F.greatest(goal, F.lit(1.0))
+    moves = F.coalesce(F.col("todo") & ~near & (step != t) & (high - low > 1e-13 * F.greatest(F.lit(1.0), F.abs(t))), F.lit(False))
+    return [F.when(moves, step).otherwise(t).alias("t"), F.when(moves, low).otherwise(F.col("low")).alias("low"), F.when(moves, high).otherwise(F.col("high")).alias("high"), moves.alias("todo")]
+
+
+def balance(docs: DataFrame, source: str = "source", text: str = "text", key: str = "doc_id", keep: tuple[str, ...] = (), weights: tuple[float, ...] = (3, 1, 2), share: float = 1.5, most: float = 2.0, tolerance: float = 1e-9, max_steps: int = 80) -> DataFrame:
     """Copies of every document: (key, source, size, source_size, target, rate, copies, *keep).
 
-    Sources in code-point order, null last, get weights(0), weights(1), ... and share `share` times all words; a target
+    Sources in code-point order, null last, get the weights, repeating, and share `share` times all words; a target
     stops at `most` times its source's words. The rates nearest to 1 in relative entropy that meet each source's target
     and don't exceed `most` are r = min(most, exp(t * size / mean size)), with t the dual variable of the source. t
     comes from Newton steps on the convex dual, kept inside a shrinking bracket: each step is one aggregation over the
-    table of (source, size, documents), and only a row for each source reaches the driver. Rates become copies by
+    table of (source, size, documents) joined to the table of duals. Sources stay tables, however many; only sums
+    over all of them reach the driver. Rates become copies by
     rounding the running sum of rates over the documents of a source, largest first, so a source's words miss the
     target by one long document at most. Running sums are whole numbers: results don't depend on partitions or reruns.
     Null texts and texts without words have size 0 and get the rate 1 rounded like the others, no words. Null sources
@@ -54,42 +81,30 @@ def balance(docs: DataFrame, source: str = "source", text: str = "text", key: st
     spark = docs.sparkSession
     plain = docs.select(F.col(key).alias("k"), F.col(source).alias("s"), words(text).alias("size"), F.xxhash64(F.col(key), F.col(source), F.col(text)).alias("h"), *[F.col(c).alias(f"keep_{i}") for i, c in enumerate(keep)])
     parts = max(1, int(spark.conf.get("spark.sql.shuffle.partitions")))
-        # One shuffle: sorted ranges of (source, size, hash), whose numbers are kept with the rows.
+    # One shuffle: sorted ranges of (source, size, hash), whose numbers are kept with the rows.
     plain = plain.repartitionByRange(parts, F.col("s").asc_nulls_last(), F.col("size").desc(), "h", "k")
     plain = materialize(plain.withColumn("part", F.spark_partition_id()), "mix")
     bins = materialize(plain.groupBy("s", "size").agg(F.count("*").alias("n")).coalesce(8), "mix-bins")
-    stats = bins.groupBy("s").agg(F.sum(F.col("size") * F.col("n")).alias("total"), F.sum(F.when(F.col("size") > 0, F.col("n"))).alias("n"), F.max("size").alias("top"))
-    if (n := stats.count()) > MAX_SOURCES:
-        raise ValueError(f"{n} sources; the dual is solved for {MAX_SOURCES} at most")
-    found = sorted(stats.collect(), key=lambda r: (r.s is None, (r.s or "").encode()))
-    sums = [float(r.total or 0) for r in found]
-    goal = targets(sums, [weights(i) for i in range(len(found))], share * sum(sums), most)
-    mean = [r.total / r.n if r.total else 1.0 for r in found]
-    t = [math.inf if g >= most * s and s else 0.0 for g, s in zip(goal, sums)]
-    low, high = [-1e6] * len(t), [1e6] * len(t)
-    todo = [i for i, s in enumerate(sums) if s and t[i] == 0.0]
+    stats = bins.groupBy("s").agg(F.sum(F.col("size") * F.col("n")).alias("total"), F.sum(F.when(F.col("size") > 0, F.col("n"))).alias("n"))
+    goals = targets(numbered(stats, parts), weights, share, most)
+    mean = F.when(F.col("total") > 0, F.col("total") / F.col("n")).otherwise(1.0)
+    full = (F.col("goal") >= F.col("total") * F.lit(float(most))) & (F.col("total") > 0)
+    start = goals.select("s", "total", "goal", mean.alias("mean"), F.when(full, math.inf).otherwise(0.0).alias("t"), F.lit(-FAR).alias("low"), F.lit(FAR).alias("high"), (~full & (F.col("total") > 0)).alias("todo"))
+    duals = materialize(start, "mix-duals")
+    top = math.log(most)
     for _ in range(max_steps):
-        if not todo:
+        if duals.where("todo").isEmpty():
             break
-        duals = spark.createDataFrame([(i, found[i].s, t[i], mean[i]) for i in todo], f"i int, s {plain.schema['s'].dataType.simpleString()}, t double, mean double")
+        d = duals.where("todo").select(F.col("s").alias("ds"), "mean", "t")
         x = F.col("size") / F.col("mean")
-        r = F.exp(F.least(F.col("t") * x, F.lit(math.log(most))))
-        at = bins.join(F.broadcast(duals), bins.s.eqNullSafe(duals.s)).groupBy("i").agg(F.sum(r * F.col("size") * F.col("n")).alias("words"), F.sum(F.when(F.col("t") * x < math.log(most), r * x * F.col("size") * F.col("n")).otherwise(0.0)).alias("slope"))
-        still = []
-        for i, got, slope in at.collect():  # a row for each source
-            if abs(got - goal[i]) <= tolerance * max(goal[i], 1):
-                continue
-            low[i], high[i] = (t[i], high[i]) if got < goal[i] else (low[i], t[i])
-            step = t[i] + (goal[i] - got) / slope if slope > 0 else math.nan
-            if not low[i] < step < high[i]:
-                step = 2 * t[i] + 1 if high[i] == 1e6 else 2 * t[i] - 1 if low[i] == -1e6 else (low[i] + high[i]) / 2
-            if step != t[i] and high[i] - low[i] > 1e-13 * max(1, abs(t[i])):
-                t[i] = step
-                still.append(i)
-        todo = still
-    facts = spark.createDataFrame([(found[i].s, t[i], mean[i], int(sums[i]), goal[i]) for i in range(len(found))], f"s {plain.schema['s'].dataType.simpleString()}, t double, mean double, source_size long, target double")
-    rate = F.when(F.col("size") == 0, 1.0).when(F.col("t") == math.inf, most).otherwise(F.exp(F.least(F.col("t") * F.col("size") / F.col("mean"), F.lit(math.log(most)))))
-    rated = plain.join(F.broadcast(facts), plain.s.eqNullSafe(facts.s)).drop(facts.s).withColumn("rate", rate).withColumn("units", F.floor(F.col("rate") * UNIT + 0.5).cast("long"))
+        r = F.exp(F.least(F.col("t") * x, F.lit(top)))
+        at = bins.join(d, bins.s.eqNullSafe(d.ds)).groupBy("ds").agg(F.sum(r * F.col("size") * F.col("n")).alias("got"), F.sum(F.when(F.col("t") * x < top, r * x * F.col("size") * F.col("n")).otherwise(0.0)).alias("slope"))
+        new = materialize(duals.join(at, F.col("todo") & duals.s.eqNullSafe(at.ds), "left").select("s", "total", "goal", "mean", *newton(tolerance)), "mix-duals")
+        discard(duals)
+        duals = new
+    facts = duals.select(F.col("s").alias("fs"), "t", "mean", F.col("total").alias("source_size"), F.col("goal").alias("target"))
+    rate = F.when(F.col("size") == 0, 1.0).when(F.col("t") == math.inf, most).otherwise(F.exp(F.least(F.col("t") * F.col("size") / F.col("mean"), F.lit(top))))
+    rated = plain.join(facts, plain.s.eqNullSafe(facts.fs)).drop("fs").withColumn("rate", rate).withColumn("units", F.floor(F.col("rate") * UNIT + 0.5).cast("long"))
     parts_sum = rated.groupBy("part", "s").agg(F.sum("units").alias("sum"))
     ahead = Window.partitionBy("s").orderBy("part").rowsBetween(Window.unboundedPreceding, -1)
     parts_sum = parts_sum.select(F.col("part").alias("p"), F.col("s").alias("ps"), F.coalesce(F.sum("sum").over(ahead), F.lit(0)).alias("ahead"))

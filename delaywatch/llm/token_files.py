@@ -20,7 +20,7 @@ import numpy as np
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import materialize, new_path
+from .common import materialize, memory_of, new_path
 from .cutting import cutter
 
 MAGIC = b"DWIDX1\0\0"
@@ -197,15 +197,13 @@ class Words:
         return [b"".join([get(w) or found[w] for w in p]) for p in parts]
 
 
-_words: dict[tuple, Words] = {}
-
-
 def words_of(*key) -> Words:
     """The encoder of this worker process; only the last one is kept."""
-    if key not in _words:
-        _words.clear()
-        _words[key] = Words(*key)
-    return _words[key]
+    held = memory_of("token files")
+    if key not in held:
+        held.clear()
+        held[key] = Words(*key)
+    return held[key]
 
 
 def write(docs: DataFrame, tokenizer: str, end_id: int | None = 2, pattern: str | None = None, folder: str | None = None, key: str = "doc_id", text: str = "text", shard_rows: int = 20_000) -> str:

@@ -13,6 +13,8 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
+from .common import memory_of
+
 #: Letters, digits and marks, as Python's regular expressions know them.
 EXPRESSION = re.compile(r"[^\W_]+")
 #: Scores of so many distinct words are remembered by a task; then it starts afresh.
@@ -182,6 +184,7 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def features(batches: Iterator) -> Iterator:
+        memory_of("toxicity")
         m = shared.value
         for b in batches:
             yield b[["y"]].assign(f=[m.features(x) for x in b["x"]])[["f", "y"]].dropna()
@@ -206,6 +209,7 @@ def scored_column(shared):
     from pyspark.sql.functions import PandasUDFType, pandas_udf
 
     def run(parts: Iterator[pd.Series]) -> Iterator[pd.Series]:
+        memory_of("toxicity")
         m = shared.value
         for part in parts:
             yield pd.Series([m.score(t) for t in part], dtype="float64")

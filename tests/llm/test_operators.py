@@ -167,7 +167,9 @@ def test_jaccard(docs):
 def test_mixing(docs):
     got = mixing.balance(docs).collect()
     assert len(got) == 12 and all(0 <= r.copies <= 2 for r in got) and mixing.balance(docs.where("false")).count() == 0
-    assert mixing.targets([100.0, 100.0, 100.0], [3, 1, 2], 450, 2) == [200.0, 250 / 3, 500 / 3]
+    sources = docs.sparkSession.createDataFrame([("a", 100, 0), ("b", 100, 1), (None, 100, 2)], "s string, total long, i long")
+    goals = {r.s: r.goal for r in mixing.targets(sources, (3, 1, 2), 1.5, 2).collect()}
+    assert goals["a"] == 200 and abs(goals["b"] - 250 / 3) < 1e-9 and abs(goals[None] - 500 / 3) < 1e-9
 
 
 def test_embeddings(spark):
