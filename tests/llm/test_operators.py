@@ -123,27 +123,48 @@ def test_chat_cuts_by_position(spark, monkeypatch):
 def test_html(spark):
     ship(spark)
     page = "<html><body><nav>Menu</nav><div class='cookie-notice'>ok</div><article><h1>T{0}</h1><p>Fish &amp; <b>ch</b>ips {0}<p>x<ul><li>a<li>b</ul></article><div id=comments><p>no</p></div><footer>f</footer>"
-    rows = [(i, "http://h.example/", page.format(i)) for i in range(9)] + [(20, None, None), (21, "odd", ""), (22, "odd", "<p>alone<script>var a='</p>'</script>")]
-    got = {r.page_id: r.text for r in html.extract_pages(spark.createDataFrame(rows, "page_id long, url string, html string")).collect()}
-    assert got[3] == "T3 Fish & chips 3 x a b" and got[20] == got[21] == "" and got[22] == "alone"
+    rows = [(i, "http://h.example/", page.format(i), 1) for i in range(9)] + [(20, None, None, 1), (21, "odd", "", 1), (22, "odd", "<p>alone<script>var a='</p>'</script>", None), (None, None, "<p>no key", 1), (3, "http://h.example/", page.format(3), 1)]
+    d = spark.createDataFrame(rows, "page_id long, url string, html string, k int")
+    out = html.extract_pages(d).collect()
+    got = {r.page_id: r.text for r in out}
+    assert got[3] == "T3 Fish & chips 3 x a b" and got[20] == got[21] == "" and got[22] == "alone" and got[None] == "no key" and len(out) == len(rows)
+    assert all(r.n_chars == len(r.text) for r in out) and html.extract_pages(d.where("false")).count() == 0
     w = html.infer([html.parse(f"<p>{i}</p>" + "<b>x</b>" * i) for i in range(3)])
     assert html.expression(w) == "<p> #PCDATA </p> (<b> x </b>)+?"
 
 
 def test_html_keeps_what_one_page_has():
-    page = "<body><div class=top><p>Same on all</p></div><h1>T{0}</h1><p>Own {0}</p>{1}</body>"
+    page = "<body><div class=top><p>Same on all</p></div><h1>T{0}</h1><p>Own story {0}</p>{1}</body>"
     own = ["", "<blockquote><p>Q</p></blockquote>", "<section><h2>Once</h2><p>Only here</p></section>", "<div class=special><div><p>All of it</p></div></div>", "", "", ""]
-    trees = [html.parse(page.format(i, x)) for i, x in enumerate(own)]
-    wrapper = html.infer(trees)
-    skip = html.boilerplate(wrapper, trees)
-    got = [html.extract(t, wrapper, skip) for t in trees]
-    assert got == ["T0 Own 0", "T1 Own 1 Q", "T2 Own 2 Once Only here", "T3 Own 3 All of it", "T4 Own 4", "T5 Own 5", "T6 Own 6"]
+    got = html.texts([page.format(i, x) for i, x in enumerate(own)])
+    assert got == ["T0 Own story 0", "T1 Own story 1 Q", "T2 Own story 2 Once Only here", "T3 Own story 3 All of it", "T4 Own story 4", "T5 Own story 5", "T6 Own story 6"]
+
+
+def test_html_of_copies_of_one_article():
+    # More is the same than differs, so what is the same is not taken for the host's template.
+    page = "<body><div><p>One long story that every copy tells in the same words</p><p>Read {0} times</p></div></body>"
+    got = html.texts([page.format(i) for i in range(6)])
+    assert got == [f"One long story that every copy tells in the same words Read {i} times" for i in range(6)]
+
+
+def test_html_is_read_through_the_wrapper():
+    # No element or class names the boilerplate: only the alignment with other pages tells it, for two pages as for many.
+    page = "<body><div class=zq><p>Acme portal, since 1999</p></div><div class=xv><h1>T{0}</h1><p>A long own story of {0}, told here</p></div><div class=yy><p>Terms apply</p></div></body>"
+    for n in (2, 3, 8):
+        many = html.texts([page.format(i) for i in range(n)])
+        assert many == [f"T{i} A long own story of {i}, told here" for i in range(n)]
+    alone = html.texts([page.format(0)])
+    assert alone == ["Acme portal, since 1999 T0 A long own story of 0, told here Terms apply"]
+
+
+def test_html_of_any_depth():
+    deep = "<div>" * 3000 + "<p>deep</p>" + "</div>" * 3000
+    assert html.texts([deep, None, ""]) == ["deep", "", ""]
 
 
 def test_html_class_words_of_wrappers():
     def text(page):
-        tree = html.parse(page)
-        return html.extract(tree, html.infer([tree]))
+        return html.texts([page])[0]
 
     side = "<div class='sidebar'>S</div>"
     assert text(f"<html class='no-menu'><body class='right-sidebar nav-below-header'><p>A</p>{side}</body></html>") == "A"
@@ -185,15 +206,31 @@ def test_embeddings(spark):
     hit = (u @ u.T >= 0.98) & (lab[:, None] == lab)
     np.fill_diagonal(hit, False)
     assert [got[i].n_links for i in ids] == hit.sum(1).tolist() and len(got) == 205
+    reach = np.eye(len(ids), dtype=bool) | hit
+    for _ in range(8):
+        reach = reach @ reach
+    assert [got[i].component_id for i in ids] == [min(ids[j] for j in np.flatnonzero(r)) for r in reach]
     assert all(got[i].n_links == 0 and got[i].kept for i in (501, 502, 503, 504))
 
 
+def test_embeddings_of_any_width_and_key(spark):
+    ship(spark)
+    rows = [(1, [1.0, 0.0, 0.0], "a"), (2, [1.0, 0.01, 0.0], "a"), (3, [1.0, 0.0], "a"), (4, [1.0, 0.01], "a"), (5, [0.0, 1.0], "a"), (6, [1.0], "a"), (7, [2.0], "a"), (8, [-1.0], "a"), (9, [], "a")]
+    rows += [(None, [1.0, 0.02], "a"), (None, [0.0, 3.0, 0.0], "b"), (None, [0.0, 3.0, 0.01], "b"), (10, [1.0, None], "a"), (11, [1.0, 0.0], None), (12, [1.0, 0.0], "b")]
+    rows = [(k, v, x, "other") for k, v, x in rows]
+    d = spark.createDataFrame(rows, "vec_id long, embedding array<double>, label string, rep string")
+    got = sorted((r.vec_id or 0, r.n_links, r.component_id or 0, r.kept) for r in embeddings.link(d).collect())
+    # Of the three null keys one is linked with 3 and 4, and two are linked with each other only.
+    assert got[:3] == [(0, 1, 0, True), (0, 1, 0, True), (0, 2, 3, False)]
+    assert got[3:] == [(1, 1, 1, True), (2, 1, 1, False), (3, 2, 3, True), (4, 2, 3, False), (5, 0, 5, True), (6, 1, 6, True), (7, 1, 6, False), (8, 0, 8, True), (9, 0, 9, True), (10, 0, 10, True), (11, 0, 11, True), (12, 0, 12, True)]
+    assert embeddings.link(d.where("false")).count() == 0 and embeddings.link(d.where("vec_id = 9")).first().component_id == 9
+
+
 def test_token_files(spark, docs, tmp_path):
     from tokenizers import Tokenizer
 
     path = _tokenizer_assets.path("byte_bpe_50k.json")
     t = Tokenizer.from_file(path)
-    t.encode_special_tokens = True
     folder = token_files.write(docs, path, pattern=_tokenizer_assets.PATTERN, folder=f"file://{tmp_path}/a")
     got = sorted(token_files.read(spark, folder, payload=True).collect(), key=lambda r: r.start)
     rows = sorted(docs.collect(), key=lambda r: (r.doc_id is not None, r.doc_id or 0))
