@@ -14,7 +14,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import memory_of
+from .common import memory_of, release
 from .cutting import Encoder
 
 #: Buckets of the literal rank map: an array is indexed by hash, then a few keys are compared.
@@ -164,6 +164,8 @@ def code(docs: DataFrame, rank_file: str, pattern: str, text: str = "text", keep
     spark = docs.sparkSession
     table = {r.word: np.array(r.ids, "<u4").tobytes() for r in frequent_words(docs, ranks, pattern, text).collect()}  # TABLE_WORDS rows at most
     shared = spark.sparkContext.broadcast((ranks, table))
+    del table, ranks
+    release()
     rows = docs.select(*[F.col(c).alias(f"keep_{i}") for i, c in enumerate(keep)], F.coalesce(F.col(text).cast("string"), F.lit("")).alias("x"))
     kept = [f for f in rows.schema.fields if f.name != "x"]
 

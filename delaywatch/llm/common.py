@@ -45,6 +45,14 @@ def release() -> None:
         trim(0)
 
 
+def ease(spark: SparkSession) -> None:
+    """Give back what finished operators left in the driver: freed Python memory; in the JVM, garbage and the classes
+    generated for plans that are done, after which Spark also drops their shuffles and broadcasts. For chains of
+    operators in one application; Spark does the same by itself, but every half hour only."""
+    release()
+    spark.sparkContext._jvm.System.gc()
+
+
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     """Label every vertex of undirected `edges` (a, b) with the smallest vertex it can reach: rows (v, root).
 

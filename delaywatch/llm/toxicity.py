@@ -13,7 +13,7 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import memory_of
+from .common import memory_of, release
 
 #: Letters, digits and marks, as Python's regular expressions know them.
 EXPRESSION = re.compile(r"[^\W_]+")
@@ -181,6 +181,8 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     spread = F.split(F.lower("x"), r"[^\p{L}\p{N}]+")
     counts = rows.where(~part).select("y", F.explode(spread).alias("w")).where("w <> ''").groupBy("w").agg(F.sum(1 - F.col("y")).alias("a"), F.sum("y").alias("b")).toArrow()
     model = estimate(zip(*(counts[c].to_pylist() for c in ("w", "a", "b"))))
+    del counts
+    release()
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def features(batches: Iterator) -> Iterator:
