@@ -7,13 +7,14 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from delaywatch.llm import bpe, jaccard, mixing, toxicity
-from delaywatch.llm.common import materialize, table
+from delaywatch.llm.common import ease, materialize, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
 
 
 def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents that score below 0.7; the model learns from the labels of these documents."""
+    ease(spark)
     model = toxicity.train(docs, table(spark, sf_dir, "labels"))
     return toxicity.score(docs.select(*COLUMNS), model).where("score < 0.7").select(*COLUMNS)
 
@@ -21,6 +22,7 @@ def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near duplicates: that whose doc_id names the class. Texts without words stay."""
     table(spark, sf_dir, "documents")
+    ease(spark)
     classes = jaccard.classes(docs)
     kept = materialize(classes.where("doc_id = component_id or doc_id is null").select(F.col("doc_id").alias("kept")).distinct(), "kept")
     # Of rows repeated with their doc_id, one stays.
@@ -35,6 +37,7 @@ def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents as often as the mix takes them."""
     table(spark, sf_dir, "documents")
+    ease(spark)
     copies = mixing.balance(docs, keep=("text", "lang", "n_chars"))
     return copies.where("copies > 0").withColumn("copy", F.explode(F.sequence(F.lit(1), F.col("copies")))).select(*COLUMNS)
 
@@ -42,12 +45,13 @@ def mixed(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 def encoded(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """The documents with the number and hash of their token ids and the hash of what these decode to."""
     table(spark, sf_dir, "documents")
+    ease(spark)
     return bpe.code(docs, _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN, keep=COLUMNS)
 
 
 STAGES = [("toxicity", clean), ("n-gram Jaccard join", distinct), ("mixing sources", mixed), ("byte-level BPE", encoded)]
 
-#: Trained scores and merges by rank aren't expressed in SQL; no test compares the stages with brute force yet.
+#: Trained scores and merges by rank aren't expressed in SQL; tests/llm/test_pipeline.py holds each stage against brute force.
 ORACLE_SQL = None
 
 
