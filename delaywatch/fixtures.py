@@ -69,7 +69,7 @@ READINGS = {"type": by_type, "module": by_module}
 def machine(spark: SparkSession, sf_dir: str, kind: str = "ordered") -> DataFrame:
     """Edges of a planted machine: ordered, mixed, double or drift."""
     e = events(spark, sf_dir)
-    n = e.count()
+    n = e.count() if kind == "drift" else 0
     e = e.withColumn("i", F.explode(F.sequence(F.lit(0), F.lit(9))))
     late = F.when((F.col("k") >= 97) & (F.col("i") >= 5), 40_000_000).otherwise(0)
     offset = 10_000_000 * (1 + F.col("i")) + 10_000 * (F.pmod(7 * F.col("k") + 13 * F.col("i"), F.lit(11)) - 5) + late
@@ -97,17 +97,6 @@ def machine_sql(kind: str = "ordered") -> str:
     return f"edges AS ({one})"
 
 
-def analog(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Readings of the ordered machine: high for a second after each edge, low around it, with noise below 0.1."""
-    e = machine(spark, sf_dir).withColumn("d", F.explode(F.array(*[F.lit(x) for x in (-500_000, 0, 500_000, 1_000_000)])))
-    noise = F.pmod(F.col("step") * 7 + F.col("d"), F.lit(97)) / 1000
-    value = F.when((F.col("d") >= 0) & (F.col("d") < 1_000_000), 0.9).otherwise(0.2) + noise
-    return e.select("grp", "sensor", "step", (F.col("t_us") + F.col("d")).alias("ts_us"), value.alias("value"), F.col("step").alias("seq"))
-
-
-ANALOG_SQL = machine_sql() + ", readings AS (SELECT grp, sensor, step, t_us + d AS ts_us, CASE WHEN d >= 0 AND d < 1000000 THEN 0.9 ELSE 0.2 END + (((step * 7 + d) % 97 + 97) % 97) / 1000 AS value, step AS seq FROM edges, (VALUES (-500000), (0), (500000), (1000000)) v(d))"
-
-
 def lines(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Edges of orders and their lines' shipping; the order is the step."""
     o = table(spark, sf_dir, "orders").select(F.col("o_orderstatus").alias("grp"), F.concat(F.lit("order:"), "o_orderpriority").alias("sensor"), F.col("o_orderkey").alias("step"), micros("o_orderdate").alias("t_us"), F.lit(0).cast("long").alias("edge_seq"))

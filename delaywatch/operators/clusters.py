@@ -100,7 +100,7 @@ def cluster_sorted(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
 
 def cluster_native(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
     """The same by Catalyst expressions alone: an aggregate over the sorted points of a class. For classes that fit a
-    row; cluster_delays() chooses between the two."""
+    row; cluster_delays() takes the one it is asked for."""
     if rule.lam or rule.prune_below is not None or rule.center_at != "trial":
         raise ValueError("the native fold has no aging; use the sorted one")
     point = F.struct("tb_us", "ta_us", "seq", "step", "delay_s")
@@ -185,6 +185,19 @@ def mc_transitions(assigned: DataFrame, n_min: float = 10.0) -> DataFrame:
     return d.where("was <> kind").select(*MC, "tb_us", "was", "kind")
 
 
+def mc_demoted(mcs: DataFrame, at_us: int, lam: float, n_min: float = 10.0) -> DataFrame:
+    """Clusters that were potential after their last point and whose weight, faded to a time, no longer is: (MC, faded)."""
+    faded = fade(F.col("w"), F.lit(at_us) - F.col("t_last"), lam)
+    return mcs.withColumn("faded", faded).where((F.col("w") >= n_min) & (F.col("faded") < n_min)).select(*MC, "faded")
+
+
+def merge_mcs(mcs: DataFrame, keys: tuple[str, ...], at_us: int, lam: float = 0.0) -> DataFrame:
+    """One cluster for each key: statistics faded to one time add up, so this is the cluster of all their points."""
+    dt = F.lit(at_us) - F.col("t_last")
+    sums = [F.sum(fade(F.col(c), dt, lam)).alias(c) for c in ("w", "cf1", "cf2")]
+    return mcs.groupBy(*keys).agg(*sums, F.sum("n").alias("n"), F.max("t_last").alias("t_last"), F.min("created").alias("created"))
+
+
 def group_mcs(mcs: DataFrame, reach: float = 0.2) -> DataFrame:
     """Offline grouping: clusters of a class in order of their centres, a new group where the gap exceeds `reach` times the
     centre before."""

@@ -5,7 +5,8 @@ from __future__ import annotations
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .clusters import CLASS, MC, US_PER_DAY
+from ..session import materialize
+from .clusters import CLASS, MC, US_PER_DAY, Rule, cluster_delays
 from .signals import PAIR
 
 
@@ -15,6 +16,11 @@ def pair_summary(assigned: DataFrame) -> DataFrame:
     return sizes.groupBy(*PAIR).agg(F.sum("m").alias("n"), F.count_distinct("class_id").alias("l"), F.count("*").alias("k"), F.sort_array(F.collect_list("m"), asc=False).alias("sizes"))
 
 
+def persisted_summary(assigned: DataFrame) -> DataFrame:
+    """The summary as a table in the shared folder: settings are tuned on it without clustering again."""
+    return materialize(pair_summary(assigned), "summary")
+
+
 def judge(summary: DataFrame, top_scope: str = "rho_l") -> DataFrame:
     """Summaries with columns rho and theta, plus by_count (k <= rho * l) and by_coverage (the top clusters hold at least
     theta * n). top_scope: rho_l takes the floor of rho * l clusters, rho the floor of rho."""
@@ -45,6 +51,27 @@ def revalidate(before: DataFrame, after: DataFrame) -> DataFrame:
     return x.join(y, list(PAIR), "full").select(*PAIR, status.alias("status"))
 
 
+def revalidate_periods(delays: DataFrame, cut_us: int, rho: float = 2.0, theta: float = 0.7, rule: Rule = Rule()) -> DataFrame:
+    """Pairs selected before a time against those selected from it on: kept, lost or gained.
+
+    Both periods are clustered from the start in one fold, with the period as part of the group, and selected from one
+    persisted summary."""
+    period = F.when(F.col("tb_us") < cut_us, "1").otherwise("2")
+    d = delays.withColumn("grp", F.concat(period, F.lit(":"), "grp"))
+    chosen = select_pairs(persisted_summary(cluster_delays(d, rule)), rho, theta).select(F.substring("grp", 1, 1).alias("period"), F.expr("substring(grp, 3)").alias("grp"), "a", "b")
+    return revalidate(chosen.where("period = '1'"), chosen.where("period = '2'"))
+
+
+def nesting(path: DataFrame) -> DataFrame:
+    """Along a path of settings (setting, grp, a, b): (setting, kept, added) for each setting against the one before it.
+
+    A stricter rule only takes arrows away, so `added` is 0 on a path from weak to strict."""
+    x = path.select("setting", *PAIR)
+    before = x.withColumn("setting", F.col("setting") + 1).withColumn("was", F.lit(1))
+    d = x.join(before, ["setting", *PAIR], "left").where("setting > 1")
+    return d.groupBy("setting").agg(F.count("was").alias("kept"), (F.count("*") - F.count("was")).alias("added"))
+
+
 def diagram_nodes(selected: DataFrame) -> DataFrame:
     """(grp, node, n_out, n_in) of the arrows a to b."""
     ends = selected.select("grp", F.col("a").alias("node"), F.lit(1).alias("o"), F.lit(0).alias("i")).union(selected.select("grp", "b", F.lit(0), F.lit(1)))

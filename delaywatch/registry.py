@@ -148,8 +148,12 @@ query("mc_status", _A + "SELECT a, b, class_id, mc_id, CASE WHEN count(*) >= 10
 query("cluster_exact", with_(*delays_cte("module")) + f"SELECT a, b, tb_us, class_id, CAST(sum(o) OVER (PARTITION BY {KEYS} ORDER BY delay_s, tb_us, ta_us, seq) AS INT) AS mc_id FROM (SELECT *, CASE WHEN delay_s - before <= 0.1 * before THEN 0 ELSE 1 END AS o FROM (SELECT *, lag(delay_s) OVER (PARTITION BY {KEYS} ORDER BY delay_s, tb_us, ta_us, seq) AS before FROM delays))")(lambda s, d: cl.cluster_exact(delays_of("module")(s, d)).select("a", "b", "tb_us", "class_id", "mc_id"))
 query("kmeans_delays")(lambda s, d: cl.kmeans_delays(delays_of("ordered")(s, d)))
 query("cluster_vectors")(lambda s, d: cl.cluster_vectors(fx.table(s, d, "embeddings")))
-query("macro_clusters")(lambda s, d: cl.group_mcs(cl.final_mcs(assigned("module")(s, d))))
-query("mc_transitions")(lambda s, d: cl.mc_transitions(assigned("module")(s, d)))
+_C = "m AS (SELECT grp, a, b, class_id, mc_id, avg(x) AS c FROM assigned GROUP BY ALL)"
+_GAP = f"SELECT *, lag(c) OVER (PARTITION BY {KEYS} ORDER BY c, mc_id) AS before FROM m"
+_OPENS = f"CAST(sum(CASE WHEN c - before <= 0.2 * abs(before) THEN 0 ELSE 1 END) OVER (PARTITION BY {KEYS} ORDER BY c, mc_id) AS INT) AS macro_id"
+query("macro_clusters", _A + f", {_C} SELECT {KEYS}, mc_id, round(c, 2) AS center, {_OPENS} FROM ({_GAP})")(lambda s, d: tidy(cl.group_mcs(cl.final_mcs(assigned("module")(s, d))), places=2))
+_TENTH = f"row_number() OVER (PARTITION BY {KEYS}, mc_id ORDER BY tb_us, ta_us, seq) = 10"
+query("mc_transitions", _A + f"SELECT {KEYS}, mc_id, tb_us, 'outlier' AS was, 'potential' AS kind FROM assigned QUALIFY {_TENTH}")(lambda s, d: cl.mc_transitions(assigned("module")(s, d)))
 
 query("pair_summary", _S + "SELECT grp, a, b, n, l, k, array_to_string(sizes, ',') AS sizes FROM summary")(lambda s, d: sel.pair_summary(assigned("module")(s, d)).withColumn("sizes", F.concat_ws(",", F.col("sizes").cast("array<string>"))))
 for _n, _more in (("select_pairs", {}), ("select_pairs_literal", {"top_scope": "rho"}), ("select_by_count", {"conditions": ("count",)}), ("select_by_coverage", {"conditions": ("coverage",)})):
@@ -179,12 +183,11 @@ _SEL = _SEL.replace(" , s1", ", s1")
 
 
 def two(s, d):
-    summary = sel.pair_summary(assigned("module")(s, d))
+    summary = sel.persisted_summary(assigned("module")(s, d))
     return sel.select_pairs(summary, 2, 0.7), sel.select_pairs(summary, 5, 0.7)
 
 
 query("diagram_diff", _SEL + "SELECT *, 'removed' AS change FROM (SELECT * FROM s1 EXCEPT SELECT * FROM s2) UNION ALL SELECT *, 'added' FROM (SELECT * FROM s2 EXCEPT SELECT * FROM s1)")(lambda s, d: sel.diagram_diff(*two(s, d)))
-query("revalidate_pairs", _SEL + "SELECT grp, a, b, CASE WHEN x AND y THEN 'kept' WHEN x THEN 'lost' ELSE 'gained' END AS status FROM (SELECT *, true AS x FROM s1) FULL JOIN (SELECT *, true AS y FROM s2) USING (grp, a, b)")(lambda s, d: sel.revalidate(*two(s, d)))
 query("diagram_degrees", _SEL + "SELECT grp, node, CAST(sum(o) AS BIGINT) AS n_out, CAST(sum(i) AS BIGINT) AS n_in FROM (SELECT grp, a AS node, 1 AS o, 0 AS i FROM s1 UNION ALL SELECT grp, b, 0, 1 FROM s1) GROUP BY ALL")(lambda s, d: sel.diagram_nodes(two(s, d)[0]))
 query("diagram_direct", _SEL + "SELECT * FROM s1 EXCEPT SELECT x.grp, x.a, y.b FROM s1 x JOIN s1 y ON x.grp = y.grp AND x.b = y.a AND x.a <> y.b")(lambda s, d: sel.direct_arrows(two(s, d)[0]))
 query("rare_delays", _A + "SELECT a, b, tb_us, class_id, mc_id FROM assigned QUALIFY count(*) OVER (PARTITION BY grp, a, b, class_id, mc_id) < 10")(lambda s, d: sel.flag_rare(assigned("module")(s, d)).select("a", "b", "tb_us", "class_id", "mc_id"))
@@ -195,7 +198,11 @@ query("box_summary", with_(*delays_cte("type")) + "SELECT a, b, round(quantile_c
 query("state_size", _A + "SELECT a, b, class_id, count(DISTINCT mc_id) AS clusters, count(*) AS points FROM assigned GROUP BY ALL")(lambda s, d: sel.state_size(assigned("module")(s, d)).select("a", "b", "class_id", "clusters", "points"))
 
 
-@query("selection_score")
+_PLANTED = "truth AS (SELECT 'all' AS grp, printf('s%02d', i) AS a, printf('s%02d', j) AS b FROM range(0, 8) x(i), range(0, 8) y(j) WHERE i < j)"
+_HITS = f"h AS (SELECT count(*) FILTER (p AND t) AS tp, count(p) AS np, count(t) AS nt FROM (SELECT *, true AS p FROM ({_D.format(r=1, t=0.9)})) FULL JOIN (SELECT *, true AS t FROM truth) USING (grp, a, b))"
+
+
+@query("selection_score", with_(*delays_cte("mixed"), folded_sql(), SUMMARY, recursive=True) + f", {_PLANTED}, {_HITS} SELECT tp, np - tp AS fp, nt - tp AS fn, tp / np AS precision, tp / nt AS recall, 2 * tp / (np + nt) AS f1 FROM h")
 def selection_score(s, d):
     """Precision and recall of the pairs selected at rho 1, theta 0.9 against the planted pairs among sensors 0 to 7."""
     chosen = sel.select_pairs(sel.pair_summary(assigned("mixed")(s, d)), 1, 0.9)
@@ -209,4 +216,4 @@ def flagship(spark, sf_dir):
     return sel.select_pairs(sel.pair_summary(assigned("type")(spark, sf_dir)), 2.0, 0.7)
 
 
-query("work_saved", _SEL + ", o AS (SELECT grp, a, b, count(*) AS n FROM delays GROUP BY ALL) SELECT 'naive' AS strategy, count(*) AS pairs, CAST(sum(n) AS BIGINT) AS delays FROM o UNION ALL SELECT 'selected', count(*), CAST(coalesce(sum(n), 0) AS BIGINT) FROM o SEMI JOIN s1 USING (grp, a, b)")(lambda s, d: (lambda x: sel.work_saved(sel.pair_summary(x).select("grp", "a", "b", "n"), sel.select_pairs(sel.pair_summary(x))))(assigned("module")(s, d)))
+query("work_saved", _SEL + ", o AS (SELECT grp, a, b, count(*) AS n FROM delays GROUP BY ALL) SELECT 'naive' AS strategy, count(*) AS pairs, CAST(sum(n) AS BIGINT) AS delays FROM o UNION ALL SELECT 'selected', count(*), CAST(coalesce(sum(n), 0) AS BIGINT) FROM o SEMI JOIN s1 USING (grp, a, b)")(lambda s, d: (lambda x: sel.work_saved(x.select("grp", "a", "b", "n"), sel.select_pairs(x)))(sel.persisted_summary(assigned("module")(s, d))))

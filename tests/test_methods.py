@@ -11,7 +11,7 @@ from delaywatch import registry
 from delaywatch.operators import clusters as cl
 from delaywatch.operators import selection as sel
 from delaywatch.operators import signals as sg
-from delaywatch.plans import experiments, relational  # noqa: F401
+from delaywatch.plans import experiments, periods, relational  # noqa: F401
 from delaywatch.session import ship
 from delaywatch.sources import files
 from delaywatch.streaming import measures
@@ -28,7 +28,7 @@ def oracle():
     return con
 
 
-@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff", "join_asof_edges", "join_interval_edges", "agg_pivot_levels", "fn_adjacency_map", "cte_reachable_components", "udtf_mc_table", "stream_tumbling_counts", "stream_session_steps", "stream_cluster_equals_batch", "level_edges", "sensor_groups", "sensor_inverted", "sensor_shifted", "scale_pairs", "latency_window", "mc_geometry", "regular_clusters", "grouping_equivalence", "alerts", "anomaly_score"])
+@pytest.mark.parametrize("name", ["digitize_hysteresis", "rising_edges", "rising_edges_bucketed", "delays_last_a", "delays_all_b", "observed_pairs", "cluster_statistical_native", "cluster_distance_sorted", "select_pairs", "selection_sweep_ordered", "diagram_diff", "join_asof_edges", "join_interval_edges", "agg_pivot_levels", "fn_adjacency_map", "cte_reachable_components", "udtf_mc_table", "stream_tumbling_counts", "stream_session_steps", "stream_cluster_equals_batch", "level_edges", "sensor_groups", "sensor_inverted", "sensor_shifted", "scale_pairs", "latency_window", "mc_geometry", "regular_clusters", "grouping_equivalence", "alerts", "anomaly_score", "revalidate_pairs", "diagram_nesting", "mc_demotions", "mc_merged", "mc_transitions", "macro_clusters", "selection_score", "digitize_rules", "edges_initial", "sample_readings", "sample_stratified", "sample_fixed", "work_saved"])
 def test_equals_oracle(spark, oracle, name):
     df = registry.QUERIES[name](spark, SF)
     cols = sorted(df.columns)
@@ -124,3 +124,43 @@ def test_throughput_and_latency_of_the_chain(spark):
     a, b = out.select("a", "b").first()
     box = measures.run_latency(out, a, b, 0).first()
     assert 0 < box.least <= box.q1 <= box.median <= box.q3 <= box.most
+
+
+def test_periods_tell_kept_lost_and_gained(spark):
+    # The first hundred delays of a pair agree and the others don't, or the other way round.
+    same, wild = [10.0] * 100, [float(2**i) for i in range(100)]
+    days = {("A", "B"): same + same, ("A", "C"): same + wild, ("A", "D"): wild + same, ("A", "E"): wild + wild}
+    d = None
+    for (a, b), values in days.items():
+        one = fx.literal_delays(spark, [v % 1e6 for v in values], a, b).withColumn("tb_us", sel.F.col("seq") * 1_000_000)
+        d = one if d is None else d.union(one)
+    got = {r.b: r.status for r in sel.revalidate_periods(d, 100_000_000, 1.0, 0.9).collect()}
+    assert got == {"B": "kept", "C": "lost", "D": "gained"}
+
+
+def test_merged_clusters_are_those_of_all_points(spark):
+    d = fx.literal_delays(spark, [10.0, 30.0, 10.1, 31.0, 9.9])
+    rule = cl.Rule(lam=1.0)
+    mcs = cl.final_mcs(cl.cluster_delays(d, rule))
+    at = 50_000_000
+    merged, direct = cl.merge_mcs(mcs, cl.CLASS, at, 1.0).first(), cl.mc_stats(d, cl.CLASS, at, 1.0).first()
+    assert mcs.count() == 2 and all(math.isclose(merged[c], direct[c], rel_tol=1e-9) for c in ("w", "cf1", "cf2"))
+
+
+def test_kmeans_parts_two_groups(spark):
+    d = fx.literal_delays(spark, [10.0, 10.2, 30.0, 9.8, 30.5, 29.5])
+    got = sorted((r.delay_s, r.mc_id, round(r.center, 6)) for r in cl.kmeans_delays(d).collect())
+    assert got == [(9.8, 1, 10.0), (10.0, 1, 10.0), (10.2, 1, 10.0), (29.5, 2, 30.0), (30.0, 2, 30.0), (30.5, 2, 30.0)]
+
+
+def test_base_clusterer_in_two_dimensions(spark):
+    ship(spark)
+    v = [[0.0, 0.0], [5.0, 5.0], [0.1, 0.0], [5.0, 5.1], None, [0.0, 0.1]]
+    d = spark.createDataFrame([(i, x, "g") for i, x in enumerate(v)], "vec_id long, embedding array<double>, label string")
+    got = {r.vec_id: r.mc_id for r in cl.cluster_vectors(d).collect()}
+    assert got == {0: 1, 1: 2, 2: 1, 3: 2, 5: 1}
+
+
+def test_arrows_as_graphviz(spark):
+    s = spark.createDataFrame([("g", "x", "y"), ("g", "y", "z")], "grp string, a string, b string")
+    assert sel.to_dot(s) == 'digraph {\n  "g/x" -> "g/y";\n  "g/y" -> "g/z";\n}\n'
