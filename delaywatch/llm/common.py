@@ -58,16 +58,21 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
 
     Alternates two contractions: each vertex hangs its larger neighbours under the smallest neighbour (large star),
     then its smaller ones (small star). The number of edges never grows and the rounds are logarithmic: 60 are enough for
-    any number of vertices that can be stored, and more raise an error. Minima are written before they are joined to the
-    edges, so that both sides of the join are plain shuffles and Spark splits the rows of a vertex with very many
-    neighbours over tasks (adaptive skew joins). Works for any orderable type. Null ends and loops are ignored; no edges
-    give no rows."""
+    any number of vertices that can be stored, and more raise an error. Least neighbours are written before they are
+    joined to the edges, so that both sides of the join are plain shuffles and Spark splits the rows of a vertex with very
+    many neighbours over tasks (adaptive skew joins); the same table tells whether all is settled. Works for any orderable
+    type. Null ends and loops are ignored; no edges give no rows."""
     e = edges.select("a", "b").where("a <> b").select(F.greatest("a", "b").alias("a"), F.least("a", "b").alias("b")).distinct()
     e = materialize(e, "cc")
     for _ in range(max_rounds):
         both = e.select("a", "b").union(e.select(F.col("b").alias("a"), F.col("a").alias("b")))
-        low = materialize(both.groupBy("a").agg(F.least(F.min("b"), F.first("a")).alias("m")), "cc-low")
-        large = both.where("b > a").join(low, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
+        low = materialize(both.groupBy("a").agg(F.min("b").alias("low"), F.max("b").alias("high")), "cc-low")
+        # Settled when the edges are stars: each vertex has only larger neighbours, or a single one that is smaller.
+        if not low.agg(F.count_if(F.expr("low < a and low < high"))).first()[0]:
+            discard(low)
+            break
+        low_or_own = low.select("a", F.least("low", "a").alias("m"))
+        large = both.where("b > a").join(low_or_own, "a").select(F.col("b").alias("a"), F.col("m").alias("b")).where("a <> b").distinct()
         large = materialize(large, "cc-large")
         least = materialize(large.groupBy("a").agg(F.min("b").alias("m")), "cc-low")
         small = large.join(least, "a")
@@ -75,10 +80,6 @@ def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
         new = materialize(small, "cc")
         discard(e, low, large, least)
         e = new
-        # Settled when the edges are stars: no root has an edge of its own.
-        roots = e.select(F.col("b").alias("a")).distinct()
-        if e.join(roots, "a", "left_semi").isEmpty() and e.groupBy("a").count().where("count > 1").isEmpty():
-            break
     else:
         raise RuntimeError("connected components did not settle")
     return e.select(F.col("a").alias("v"), F.col("b").alias("root")).union(e.select(F.col("b").alias("v"), F.col("b").alias("root")).distinct())
