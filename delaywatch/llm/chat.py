@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 from collections.abc import Iterator
+from functools import lru_cache
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -64,14 +65,15 @@ def transfer(roles: list[str | None]) -> list[list[int]]:
     return rows
 
 
-def path(roles: list[str | None], start: int, end: int) -> list[tuple[int, str, str, str, str]]:
-    """The moves of least cost from one state to another; ties go to the move that sorts first, from the last turn on."""
+def path(roles: list[str | None], start: int = 0, end: int | None = None) -> list[tuple[int, str, str, str, str]]:
+    """The moves of least cost from one state to another (None: to the cheapest, the first of equals); ties go to the
+    move that sorts first, from the last turn on."""
     costs = [NEVER] * len(STATES)
     costs[start] = 0
     all_costs = [costs]
     for r in roles:
         all_costs.append(costs := step(costs, r))
-    out, at = [], end
+    out, at = [], costs.index(min(costs)) if end is None else end
     for k in range(len(roles) - 1, -1, -1):
         best = min((all_costs[k][i] + m[0], m, i) for i, s in enumerate(STATES) if all_costs[k][i] < NEVER for m in MOVES[s, roles[k]] if STATES.index(m[2]) == at)
         out.append(best[1])
@@ -79,6 +81,18 @@ def path(roles: list[str | None], start: int, end: int) -> list[tuple[int, str,
     return out[::-1]
 
 
+@lru_cache(maxsize=256)
+def remembered(roles: tuple[str | None, ...]) -> list[tuple[int, str, str, str, str]]:
+    """path() of a whole conversation; many have the same roles in the same order."""
+    return path(roles)
+
+
+def spans(ids: list) -> list[tuple[int, int]]:
+    """First row, and the row after the last, of each run of equal ids (nulls are equal, and so are NaNs)."""
+    cuts = [k for k in range(1, len(ids)) if ids[k] != ids[k - 1] and (ids[k] == ids[k] or ids[k - 1] == ids[k - 1])]
+    return list(zip([0, *cuts], [*cuts, len(ids)]))
+
+
 def piece(move: tuple[int, str, str, str, str], text: str | None, first: bool) -> str:
     _, action, _, shown, inserted = move
     if action == "merge":
@@ -95,8 +109,10 @@ def repair(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
     a conversation in order of seq gives its rendering; the last piece closes it. Turns come in the order of turn
     (null first), role, text. Unknown or null roles fit none and are relabelled; null texts render as empty. Null
     conversation ids are one conversation. Rows are dealt into sorted ranges and chunks cut
-    by position there, so that conversations of any length, with whatever turns, are repaired CHUNK rows at a time and
-    joined exactly by least sums of costs; no task holds a long conversation's texts whole, one the sums of its chunks. Repeated turns are turns of their own. No rows, no rows."""
+    by position there: a chunk has many short conversations or a part of a long one. Those that lie within a chunk are
+    repaired there; the first and the last of a chunk may go on in others, so their parts are joined exactly by least
+    sums of costs. No task holds a long conversation's texts whole, one the sums of its chunks. Repeated turns are turns
+    of their own. No rows, no rows."""
     rows = turns.select(F.col(conv).alias("c"), F.col(turn).cast("long").alias("t"), F.col(role).cast("string").alias("r"), F.col(text).cast("string").alias("x"))
     # Equal short texts are spread over ranges; longer ones that begin alike stay in one, so borders need no whole text.
     short = F.length(F.coalesce("x", F.lit(""))) <= PREFIX
@@ -108,46 +124,56 @@ def repair(turns: DataFrame, conv: str = "conv_id", turn: str = "turn", role: st
     rows = materialize(placed, "turns").withColumn("chunk", F.expr(f"i div {CHUNK}"))
     kind = rows.schema["c"].dataType.simpleString()
 
-    def ordered(b):
-        return b.sort_values("i")
-
     def sums(b):
-        import pandas as pd
+        import pyarrow as pa
 
-        flat = [c for line in transfer([known(r) for r in ordered(b)["r"]]) for c in line]
-        return pd.DataFrame({"c": b["c"].iloc[:1], "chunk": b["chunk"].iloc[:1], "n": len(b), "costs": [flat]})
+        b = b.sort_by("i")
+        roles, found = [known(r) for r in b["r"].to_pylist()], spans(b["c"].to_pylist())
+        open_ = found if len(found) < 2 else [found[0], found[-1]]
+        flat = [[c for line in transfer(roles[i:j]) for c in line] for i, j in open_]
+        at = [i for i, _ in open_]
+        return pa.table({"c": b["c"].take(at), "chunk": b["chunk"].take(at), "place": at, "n": [j - i for i, j in open_], "costs": flat})
 
     def ends(b):
-        import pandas as pd
+        import pyarrow as pa
 
-        b, k = b.sort_values("chunk"), len(STATES)
-        before = (b["n"].cumsum() - b["n"]).tolist()
+        b, k = b.sort_by("chunk"), len(STATES)
+        flats, counts = b["costs"].to_pylist(), b["n"].to_pylist()
         costs = [[0] + [NEVER] * (k - 1)]
-        for flat in b["costs"]:
-            costs.append([min(costs[-1][i] + int(flat[i * k + j]) for i in range(k)) for j in range(k)])
-        at = min(range(k), key=lambda j: (min(costs[-1][j], NEVER), j))
-        last, out = True, []
-        for n in range(len(b) - 1, -1, -1):
-            flat = b["costs"].iloc[n]
-            frm = min(range(k), key=lambda i: (min(costs[n][i] + int(flat[i * k + at]), NEVER), i))
-            out.append((b["c"].iloc[n], b["chunk"].iloc[n], frm, at, before[n], last))
-            at, last = frm, False
-        return pd.DataFrame(out, columns=["c", "chunk", "enter", "leave", "before", "last"])
-
-    def mend(key, left, right):
-        import pandas as pd
-
-        b, e = ordered(left), right.iloc[0]
-        found = path([known(r) for r in b["r"]], int(e["enter"]), int(e["leave"]))
-        texts = [None if x is None or x != x else x for x in b["x"]]
-        pieces = [piece(m, x, k == 0 and e["before"] == 0) for k, (m, x) in enumerate(zip(found, texts))]
-        if e["last"]:
-            pieces[-1] += "<|end|>\n"
-        return pd.DataFrame({"c": b["c"], "t": b["t"], "seq": range(int(e["before"]), int(e["before"]) + len(b)), "r": b["r"], "new_role": [m[3] for m in found], "action": [m[1] for m in found], "inserted": [m[4] for m in found], "cost": [m[0] for m in found], "piece": pieces})
-
-    chunks = rows.groupBy("c", "chunk").applyInPandas(sums, f"c {kind}, chunk long, n long, costs array<long>")
-    states = chunks.groupBy("c").applyInPandas(ends, f"c {kind}, chunk long, enter int, leave int, before long, last boolean")
-    done = rows.groupBy("c", "chunk").cogroup(states.groupBy("c", "chunk")).applyInPandas(mend, f"c {kind}, t long, seq long, r string, new_role string, action string, inserted string, cost int, piece string")
+        for flat in flats:
+            costs.append([min(NEVER, *(costs[-1][i] + flat[i * k + j] for i in range(k))) for j in range(k)])
+        leave = [costs[-1].index(min(costs[-1]))]
+        for before, flat in zip(costs[-2::-1], flats[::-1]):
+            through = [min(NEVER, before[i] + flat[i * k + leave[-1]]) for i in range(k)]
+            leave.append(through.index(min(through)))
+        leave.reverse()
+        done = [0]
+        for n in counts:
+            done.append(done[-1] + n)
+        last = [False] * (len(flats) - 1) + [True]
+        return pa.table({"chunk": b["chunk"], "place": b["place"], "enter": leave[:-1], "leave": leave[1:], "before": done[:-1], "last": last})
+
+    def mend(b, states):
+        import pyarrow as pa
+
+        b, known_ends = b.sort_by("i"), {e["place"]: e for e in states.to_pylist()}
+        roles, texts = [known(r) for r in b["r"].to_pylist()], b["x"].to_pylist()
+        found, seq, pieces = [], [], []
+        for i, j in spans(b["c"].to_pylist()):
+            e = known_ends.get(i)
+            whole = e is None or (e["before"] == 0 and e["last"])
+            found += remembered(tuple(roles[i:j])) if whole else path(roles[i:j], e["enter"], e["leave"])
+            first = 0 if whole else e["before"]
+            seq += range(first, first + j - i)
+            pieces += [piece(found[k], texts[k], first == 0 and k == i) for k in range(i, j)]
+            if whole or e["last"]:
+                pieces[-1] += "<|end|>\n"
+        cost, action, _, shown, inserted = zip(*found)
+        return pa.table({"c": b["c"], "t": b["t"], "seq": seq, "r": b["r"], "new_role": shown, "action": action, "inserted": inserted, "cost": pa.array(cost, pa.int32()), "piece": pieces})
+
+    parts = rows.select("c", "r", "i", "chunk").groupBy("chunk").applyInArrow(sums, f"c {kind}, chunk long, place long, n long, costs array<long>")
+    states = parts.groupBy("c").applyInArrow(ends, "chunk long, place long, enter long, leave long, before long, last boolean")
+    done = rows.groupBy("chunk").cogroup(states.groupBy("chunk")).applyInArrow(mend, f"c {kind}, t long, seq long, r string, new_role string, action string, inserted string, cost int, piece string")
     return done.select(F.col("c").alias(conv), F.col("t").alias(turn), "seq", F.col("r").alias(role), "new_role", "action", "inserted", "cost", "piece")
 
 
