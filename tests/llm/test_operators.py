@@ -2,6 +2,7 @@
 
 import base64
 import hashlib
+import random
 import zlib
 from itertools import product
 
@@ -95,6 +96,52 @@ def test_chat_is_least_cost(spark):
         assert all(b in chat.LEGAL[a] for a, b in zip(["", *shown], shown))
 
 
+def test_chat_chunks_agree_with_whole_conversations(spark, monkeypatch):
+    r = random.Random(4)
+    roles = ["user", "assistant", "system", None, "tool"]
+    rows = [(c, t, r.choice(roles), r.choice(["a", "", None, "b c"])) for c in [None, *range(40), 2**60 + 1] for t in range(r.choice([1, 2, 3, 9, 40]))]
+    spread = spark.createDataFrame(rows, "conv_id long, turn long, role string, text string")
+    want = chat.repair(spread).collect()
+    monkeypatch.setattr(chat, "CHUNK", 7)
+    got = chat.repair(spread).collect()
+    key = lambda x: (x.conv_id is not None, x.conv_id or 0, x.seq)
+    pick = lambda x: [(y.conv_id, y.turn, y.seq, y.role) for y in sorted(x, key=key)]
+    assert pick(got) == pick(want) and len(got) == len(rows)
+    for c in {x[0] for x in rows}:
+        best = min(costs_of(sorted((x for x in rows if x[0] == c), key=lambda x: x[1])))
+        for found in (want, got):
+            assert sum(x.cost for x in found if x.conv_id == c) == best
+            assert "".join(x.piece for x in sorted(found, key=key) if x.conv_id == c).endswith("<|end|>\n")
+
+
+def costs_of(turns):
+    costs = [0] + [chat.NEVER] * 3
+    for x in turns:
+        costs = chat.step(costs, chat.known(x[2]))
+    return costs
+
+
+@pytest.mark.parametrize("shape", ["chain", "hub", "random", "none"])
+def test_components(spark, shape):
+    from delaywatch.llm.common import connected_components
+
+    r = random.Random(2)
+    edges = {"chain": [(i, i + 1) for i in range(300)], "hub": [(7, i) for i in range(300)], "random": [(r.randrange(400), r.randrange(400)) for _ in range(250)], "none": [(3, 3), (None, 4)]}[shape]
+    up = {}
+
+    def top(v):
+        while up.setdefault(v, v) != v:
+            v = up[v]
+        return v
+
+    for a, b in edges:
+        if a is not None and a != b:
+            x, y = top(a), top(b)
+            up[max(x, y)] = min(x, y)
+    got = {x.v: x.root for x in connected_components(spark.createDataFrame(edges, "a long, b long")).collect()}
+    assert got == {v: top(v) for v in up}
+
+
 def test_chat_cuts_by_position(spark, monkeypatch):
     ship(spark)
     held = []
