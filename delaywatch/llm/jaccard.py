@@ -9,7 +9,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import connected_components, discard, materialize, memory_of
+from .common import connected_components, discard, materialize, memory_of, release
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 #: Tokens that a range of the token index holds on average.
@@ -112,6 +112,10 @@ def index_tokens(docs: DataFrame, n: int, bits: int, key: str, text: str) -> Dat
         yield from flush()
         if ids:
             yield pd.DataFrame({"kind": [1], "range": [-1], "task": [task], "a": [np.array([w for w, _ in ids], np.uint64).tobytes()], "b": [np.array([c for _, c in ids], "<u4").tobytes()], "c": [b""]})
+        number.clear()
+        ids.clear()
+        memo.clear()
+        release()  # workers stay, and the next stages need the room
 
     return docs.select(F.col(key).cast("long").alias("k"), F.col(text).cast("string").alias("x")).mapInPandas(run, "kind int, range long, task int, a binary, b binary, c binary")
 
