@@ -5,6 +5,8 @@ from __future__ import annotations
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from .pairing import pair_steps
+
 SENSOR = ("grp", "sensor")
 PAIR = ("grp", "a", "b")
 
@@ -108,34 +110,37 @@ def _roles(e: DataFrame, pairs: DataFrame) -> DataFrame:
     return as_a.unionByName(as_b)
 
 
-def correlate(e: DataFrame, pairs: DataFrame, pairing: str = "last_a", window: str = "step", max_delay_us: int | None = None, classes: bool = True) -> DataFrame:
-    """Delays (grp, a, b, step, ta_us, tb_us, class_id, delay_s, seq) from an edge of A to a later edge of B.
+def correlate(e: DataFrame, pairs: DataFrame | None = None, pairing: str = "last_a", window: str = "step", max_delay_us: int | None = None, classes: bool = True) -> DataFrame:
+    """Delays (grp, a, b, step, ta_us, tb_us, class_id, delay_s, seq) from an edge of A to a later edge of B, of the given
+    pairs of different sensors, or of every pair of a group.
 
     pairing: last_a (each B edge to the latest A edge before it), first_b (each A edge to the next B edge, unless
     another A edge comes first... of last_a's delays the first for each A edge), all_b (every A edge to every later B edge of
     the step). window: step (same step), or until_next (from an A edge, exclusive, to the next A edge, inclusive). B must be strictly later.
     class_id numbers the correlations of a pair within a step (until_next: within the window of the A edge), by
-    time of B, then of A. The pairs are broadcast only if Spark finds them small; as-of pairing is a window over the
-    rows of a pair (and step), whose exchange serves the class numbers too."""
-    if pairing == "all_b":
-        if window != "step":
-            raise ValueError("all_b needs steps")
-        x = e.select("grp", "step", F.col("sensor").alias("a"), F.col("t_us").alias("ta_us"))
-        y = e.select("grp", "step", F.col("sensor").alias("b"), F.col("t_us").alias("tb_us"), F.col("edge_seq").alias("seq"))
-        d = x.join(pairs, ["grp", "a"]).join(y, ["grp", "b", "step"]).where("tb_us > ta_us").select(*PAIR, "step", "ta_us", "tb_us", "seq")
+    time of B, then of A. Within steps the edges are dealt by step and paired there (pair_steps). Otherwise as-of pairing is a
+    window over the rows of a pair, whose exchange serves the class numbers too. The pairs are broadcast only if Spark
+    finds them small."""
+    if pairing == "all_b" and window != "step":
+        raise ValueError("all_b needs steps")
+    if window == "step":
+        d = pair_steps(e, pairing, max_delay_us, classes)
+        if pairs is not None:
+            d = d.join(pairs.select(*PAIR), list(PAIR), "left_semi")
+        d = d.select(*PAIR, "step", "ta_us", "tb_us", "seq", "class_id")
     else:
-        keys = [*PAIR, "step"] if window == "step" else list(PAIR)
-        r = _roles(e.where("step is not null") if window == "step" else e, pairs)
+        r = _roles(e, candidate_pairs(e) if pairs is None else pairs)
         # Before a B edge only A edges of strictly smaller time count: B edges sort first among equal times.
-        w = Window.partitionBy(*keys).orderBy("t_us", "is_a", "seq").rowsBetween(Window.unboundedPreceding, 0)
+        w = Window.partitionBy(*PAIR).orderBy("t_us", "is_a", "seq").rowsBetween(Window.unboundedPreceding, 0)
         d = r.withColumn("ta_us", F.last(F.when(F.col("is_a"), F.col("t_us")), ignorenulls=True).over(w)).where("not is_a and ta_us is not null")
         d = d.select(*PAIR, "step", "ta_us", F.col("t_us").alias("tb_us"), "seq")
         if pairing == "first_b":
-            first = Window.partitionBy(*keys, "ta_us").orderBy("tb_us", "seq")
+            first = Window.partitionBy(*PAIR, "ta_us").orderBy("tb_us", "seq")
             d = d.withColumn("nth", F.row_number().over(first)).where("nth = 1").drop("nth")
-    if max_delay_us is not None:
-        d = d.where(F.col("tb_us") - F.col("ta_us") <= max_delay_us)
-    return with_class(d, window, classes).withColumn("delay_s", (F.col("tb_us") - F.col("ta_us")) / 1e6)
+        if max_delay_us is not None:
+            d = d.where(F.col("tb_us") - F.col("ta_us") <= max_delay_us)
+        d = with_class(d, window, classes)
+    return d.withColumn("delay_s", (F.col("tb_us") - F.col("ta_us")) / 1e6)
 
 
 def with_class(d: DataFrame, window: str = "step", classes: bool = True) -> DataFrame:
