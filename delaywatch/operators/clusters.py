@@ -10,11 +10,14 @@ import numpy as np
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
+from ..session import discard, materialize
 from .signals import PAIR
 
 CLASS = (*PAIR, "class_id")
 MC = (*CLASS, "mc_id")
 US_PER_DAY = 86_400_000_000
+#: Points that the native fold takes before it sets their results aside.
+CHUNK = 256
 
 
 @dataclass(frozen=True)
@@ -100,14 +103,15 @@ def cluster_sorted(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
 
 def cluster_native(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
     """The same by Catalyst expressions alone: an aggregate over the sorted points of a class. For classes that fit a
-    row; cluster_delays() takes the one it is asked for."""
+    row; cluster_delays() takes the one it is asked for. Points are folded in chunks, so that what grows by a point at a
+    time, and is copied each time, stays short."""
     if rule.lam or rule.prune_below is not None or rule.center_at != "trial":
         raise ValueError("the native fold has no aging; use the sorted one")
     point = F.struct("tb_us", "ta_us", "seq", "step", "delay_s")
     points = delays.groupBy(*CLASS).agg(F.array_sort(F.collect_list(point)).alias("points"))
     mc = "struct<id:int,w:double,cf1:double,cf2:double>"
     out = "struct<id:int,is_new:boolean,dist:double,w:double,cf1:double,cf2:double>"
-    start = F.struct(F.array().cast(f"array<{mc}>").alias("mcs"), F.array().cast(f"array<{out}>").alias("out"))
+    start = F.struct(F.array().cast(f"array<{mc}>").alias("mcs"), F.array().cast(f"array<array<{out}>>").alias("outs"))
 
     def step(acc: Column, p: Column) -> Column:
         x, mcs = p["delay_s"], acc["mcs"]
@@ -136,7 +140,11 @@ def cluster_native(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
 
         return F.get(F.transform(F.array(got), put), F.lit(0))
 
-    folded = points.withColumn("out", F.aggregate("points", start, step, lambda acc: acc["out"]))
+    def chunk(acc: Column, i: Column) -> Column:
+        inner = F.aggregate(F.slice("points", i, F.lit(CHUNK)), F.struct(acc["mcs"].alias("mcs"), F.array().cast(f"array<{out}>").alias("out")), step)
+        return F.get(F.transform(F.array(inner), lambda g: F.struct(g["mcs"].alias("mcs"), F.concat(acc["outs"], F.array(g["out"])).alias("outs"))), F.lit(0))
+
+    folded = points.withColumn("out", F.aggregate(F.sequence(F.lit(1), F.size("points"), F.lit(CHUNK)), start, chunk, lambda acc: F.flatten(acc["outs"])))
     rows = folded.select(*CLASS, F.explode(F.arrays_zip("points", "out")).alias("z"))
     return rows.select(*PAIR, "z.points.step", "z.points.ta_us", "z.points.tb_us", "class_id", "z.points.delay_s", "z.points.seq", F.col("z.out.id").alias("mc_id"), "z.out.is_new", "z.out.dist", "z.out.w", "z.out.cf1", "z.out.cf2")
 
@@ -216,20 +224,24 @@ def cluster_exact(delays: DataFrame, rel_radius: float = 0.1) -> DataFrame:
 
 
 def kmeans_delays(delays: DataFrame, k: int = 2, rounds: int = 10) -> DataFrame:
-    """k-means per class with constant k: Lloyd's rounds from quantiles, as aggregates and joins on the class. Only centres are
-    iterated; lineage is cut by checkpoint where a folder is set."""
+    """k-means per class with constant k: Lloyd's rounds from quantiles, as aggregates and joins on the class. The rounds
+    run over a table of the different delays of each class and their numbers; it and the centres are written, so that
+    no round pairs edges again or keeps the plan of the one before."""
     starts = [(i + 0.5) / k for i in range(k)]
-    c = delays.groupBy(*CLASS).agg(F.array_sort(F.array_distinct(F.percentile("delay_s", F.array(*map(F.lit, starts))))).alias("cs"))
+    points = materialize(delays.groupBy(*CLASS, "delay_s").agg(F.count("*").alias("n")), "kmeans")
+    c = materialize(points.groupBy(*CLASS).agg(F.array_sort(F.array_distinct(F.percentile("delay_s", F.array(*map(F.lit, starts)), F.col("n")))).alias("cs")), "centres")
 
     def nearest(d: DataFrame) -> DataFrame:
         near = F.array_min(F.transform("cs", lambda m, i: F.struct(F.abs(F.col("delay_s") - m).alias("d"), i.alias("i"))))
         return d.withColumn("mc_id", near["i"] + 1)
 
+    mean = F.try_divide(F.sum(F.col("delay_s") * F.col("n")), F.sum(F.when(F.col("delay_s").isNotNull(), F.col("n"))))
     for _ in range(rounds):
-        d = nearest(delays.join(c, list(CLASS)))
-        c = d.groupBy(*CLASS, "mc_id").agg(F.avg("delay_s").alias("m")).groupBy(*CLASS).agg(F.array_sort(F.collect_list("m")).alias("cs"))
-        if delays.sparkSession.sparkContext._jsc.sc().getCheckpointDir().isDefined():
-            c = c.checkpoint()
+        d = nearest(points.join(c, list(CLASS)))
+        new = materialize(d.groupBy(*CLASS, "mc_id").agg(mean.alias("m")).groupBy(*CLASS).agg(F.array_sort(F.collect_list("m")).alias("cs")), "centres")
+        discard(c)
+        c = new
+    discard(points)
     return nearest(delays.join(c, list(CLASS))).withColumn("center", F.get("cs", F.col("mc_id") - 1)).drop("cs")
 
 
