@@ -3,10 +3,12 @@
 from __future__ import annotations
 
 import math
+from collections import Counter
 from collections.abc import Callable, Iterator
 from dataclasses import dataclass
 
 import numpy as np
+import pandas as pd
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
@@ -71,6 +73,28 @@ class Fold:
         self.mcs.append([self.made, 1.0, x, x * x, t, 1, t])
         return self.made, True, d
 
+    def count(self, points: list[float], n: Counter) -> None:
+        """put() of many points under a rule without aging, in short; n counts those of each cluster."""
+        r, mcs, sqrt = self.rule, self.mcs, math.sqrt
+        trial, distance, fixed, rel, least = r.center_at == "trial", r.boundary == "distance", r.abs_radius, r.rel_radius, r.min_radius
+        for x in points:
+            near, d = None, 0.0
+            for m in mcs:
+                e = abs(x - m[2] / m[1])
+                if near is None or e < d:
+                    near, d = m, e
+            if near is not None:
+                w, s1, s2 = near[1] + 1, near[2] + x, near[3] + x * x
+                c = s1 / w
+                limit = max(rel * abs(c if trial else near[2] / near[1]), least) if fixed is None else fixed
+                if (d if distance else sqrt(max(s2 / w - c * c, 0.0))) <= limit:
+                    near[1], near[2], near[3] = w, s1, s2
+                    n[near[0]] += 1
+                    continue
+            self.made += 1
+            n[self.made] += 1
+            mcs.append([self.made, 1.0, x, x * x])
+
 
 def _run(rule: Rule) -> Callable[[Iterator], Iterator]:
     """Fold over sorted batches, with the state of one class at a time: memory is that of its clusters."""
@@ -97,8 +121,42 @@ ASSIGNED = "grp string, a string, b string, step long, ta_us long, tb_us long, c
 def cluster_sorted(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
     """Assignments of every delay, by a fold over partitions sorted by class and time. A class may be of any length;
     dist is NaN for the first point of a class; w, cf1, cf2 are its cluster's after the point."""
-    d = delays.select(*PAIR, "step", "ta_us", "tb_us", "class_id", "delay_s", "seq").repartition(*CLASS).sortWithinPartitions(*CLASS, "tb_us", "ta_us", "seq")
-    return d.mapInPandas(_run(rule), ASSIGNED)
+    return _dealt(delays.select(*PAIR, "step", "ta_us", "tb_us", "class_id", "delay_s", "seq")).mapInPandas(_run(rule), ASSIGNED)
+
+
+def _dealt(d: DataFrame) -> DataFrame:
+    return d.repartition(*CLASS).sortWithinPartitions(*CLASS, "tb_us", "ta_us", "seq")
+
+
+def cluster_sizes(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
+    """(class, mc_id, m): how many delays each cluster of cluster_sorted() takes. The fold counts, so the delays are
+    dealt once, without what counting doesn't need, and never leave it."""
+
+    def run(batches: Iterator) -> Iterator:
+        key, fold, n = None, None, Counter()
+        columns = [*MC, "m"]
+        for b in batches:
+            ended, keys = [], [b[c].to_numpy() for c in CLASS]
+            cuts = np.flatnonzero(np.any([k[1:] != k[:-1] for k in keys], axis=0)) + 1
+            for i, to in zip([0, *cuts], [*cuts, len(b)]):
+                if to == i:
+                    continue
+                k = [c[i] for c in keys]
+                if k != key:
+                    ended += [(*key, *im) for im in n.items()] if key else []
+                    key, fold, n = k, Fold(rule), Counter()
+                x = b["delay_s"].iloc[i:to].tolist()
+                if rule.lam:
+                    n.update(fold.put(t, v)[0] for t, v in zip(b["tb_us"].iloc[i:to].tolist(), x))
+                else:
+                    fold.count(x, n)
+            if ended:
+                yield pd.DataFrame(ended, columns=columns)
+        if key:
+            yield pd.DataFrame([(*key, *im) for im in n.items()], columns=columns)
+
+    d = _dealt(delays.select(*CLASS, "tb_us", "ta_us", "seq", "delay_s"))
+    return d.mapInPandas(run, "grp string, a string, b string, class_id int, mc_id int, m long")
 
 
 def cluster_native(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:

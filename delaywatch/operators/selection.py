@@ -12,7 +12,11 @@ from .signals import PAIR
 
 def pair_summary(assigned: DataFrame) -> DataFrame:
     """(grp, a, b, n, l, k, sizes): delays, classes, clusters and the clusters' sizes, largest first."""
-    sizes = assigned.groupBy(*MC).agg(F.count("*").alias("m"))
+    return summary_of_sizes(assigned.groupBy(*MC).agg(F.count("*").alias("m")))
+
+
+def summary_of_sizes(sizes: DataFrame) -> DataFrame:
+    """The summary from (class, mc_id, m), a row for each cluster, as cluster_sizes() gives them."""
     return sizes.groupBy(*PAIR).agg(F.sum("m").alias("n"), F.count_distinct("class_id").alias("l"), F.count("*").alias("k"), F.sort_array(F.collect_list("m"), asc=False).alias("sizes"))
 
 
@@ -98,12 +102,16 @@ def to_dot(selected: DataFrame) -> str:
     return "digraph {\n" + "".join(f'  "{r.grp}/{r.a}" -> "{r.grp}/{r.b}";\n' for r in rows) + "}\n"
 
 
-def flag_rare(assigned: DataFrame, max_members: int = 10, share: float | None = None, after_us: int | None = None) -> DataFrame:
-    """Delays in clusters of fewer than max_members, or than a share of their class; from a time on if one is given."""
-    w, v = Window.partitionBy(*MC), Window.partitionBy(*CLASS)
-    d = assigned.withColumn("members", F.count("*").over(w)).withColumn("of_class", F.count("*").over(v))
-    rare = F.col("members") <= share * F.col("of_class") if share is not None else F.col("members") < max_members
-    d = d.where(rare)
+def flag_rare(assigned: DataFrame, max_members: int = 10, share: float | None = None, after_us: int | None = None, sizes: DataFrame | None = None) -> DataFrame:
+    """Delays in clusters of fewer than max_members, or than a share of their class; from a time on if one is given.
+
+    The rare clusters are written first (from sizes, as cluster_sizes() gives them, or else counted in assigned), so
+    that Spark sees how many they are and, if few, broadcasts them instead of dealing out all delays."""
+    if sizes is None:
+        sizes = assigned.groupBy(*MC).agg(F.count("*").alias("m"))
+    members = sizes.select(*MC, F.col("m").alias("members"), F.sum("m").over(Window.partitionBy(*CLASS)).alias("of_class"))
+    rare = materialize(members.where(F.col("members") <= share * F.col("of_class") if share is not None else F.col("members") < max_members), "rare")
+    d = assigned.alias("d").join(rare.alias("r"), F.expr(" and ".join(f"d.{c} <=> r.{c}" for c in MC))).select("d.*", "members", "of_class")
     return d if after_us is None else d.where(F.col("tb_us") >= after_us)
 
 
