@@ -4,8 +4,9 @@ import random
 
 from pyspark.sql import functions as F
 
-from delaywatch import fixtures as fx
+from delaywatch import fixtures as fx, registry
 from delaywatch.operators import clusters as cl
+from delaywatch.operators import selection as sel
 from delaywatch.operators import signals as sg
 
 
@@ -23,6 +24,29 @@ def test_native_fold_copies_no_more_than_a_chunk_for_a_point(spark):
     assert f", {cl.CHUNK})" in plan  # the points are cut
 
 
+def test_sizes_are_those_of_assignments(spark):
+    draw = random.Random(4)
+    d = fx.literal_delays(spark, [draw.randint(1, 90) / 4 for _ in range(200)])
+    d = d.unionByName(fx.literal_delays(spark, [3.0, 9.0, 3.1], "B", "A")).withColumn("class_id", F.when(F.col("seq") % 5 == 0, 2).otherwise(1))
+    key = ["grp", "a", "b", "class_id", "mc_id"]
+    for rule in (cl.Rule(), cl.Rule(boundary="distance", center_at="before"), cl.Rule(abs_radius=2.0), cl.Rule(min_radius=3.0), cl.Rule(lam=1e4, prune_below=0.5)):
+        want = cl.cluster_sorted(d, rule).groupBy(*key).agg(F.count("*").alias("m"))
+        assert sorted(map(tuple, cl.cluster_sizes(d, rule).collect())) == sorted(map(tuple, want.collect()))
+    assert cl.cluster_sizes(d.limit(0)).count() == 0
+    a = cl.cluster_sorted(d)
+    n = a.groupBy(*key).count().where("count < 10").agg(F.sum("count")).first()[0]
+    for sizes in (None, cl.cluster_sizes(d)):
+        got = sel.flag_rare(a, sizes=sizes)
+        assert got.count() == n and got.where("members >= 10").isEmpty()
+
+
+def test_flags_and_summaries_deal_the_delays_once(spark):
+    for name in ("selection_score", "selection_sweep_mixed", "anomaly_score"):
+        plan = registry.QUERIES[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("MapInPandas") == 1 and "Window" not in plan
+        assert plan.count("Repartition") == 2  # edges by step, delays by class
+
+
 def test_kmeans_pairs_edges_once_a_result(spark):
     e = spark.createDataFrame([("g", i, s, 100 * i + t, i) for i in range(40) for s, t in (("p", 0), ("q", 5 if i % 4 else 50))], "grp string, step long, sensor string, t_us long, edge_seq long")
     d = cl.kmeans_delays(sg.correlate(e), rounds=4)
