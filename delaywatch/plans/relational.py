@@ -41,7 +41,7 @@ query("join_semi_allowlist", D + "SELECT grp, a, b, tb_us, class_id FROM delays
 def ordered(s, d):
     e = fx.machine(s, d)
     pairs = sg.candidate_pairs(e)
-    return pairs, sg.correlate(e, pairs)
+    return pairs, sg.correlate(e)
 
 
 query("join_anti_unobserved", O + "SELECT grp, a, b FROM pairs ANTI JOIN delays USING (grp, a, b)")(lambda s, d: (lambda p, x: p.join(x, list(sg.PAIR), "left_anti"))(*ordered(s, d)))
