@@ -7,9 +7,11 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from delaywatch.llm import bpe, jaccard, mixing, toxicity
-from delaywatch.llm.common import ease, materialize, table
+from delaywatch.llm.common import ease, materialize, scratch, table
 
 COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
+#: Ids of left-out documents that go to all tasks as one table; with more of them the documents are shuffled.
+SENT_IDS = 2_000_000
 
 
 def clean(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -23,12 +25,17 @@ def distinct(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each class of near duplicates: that whose doc_id names the class. Texts without words stay."""
     table(spark, sf_dir, "documents")
     ease(spark)
-    classes = jaccard.classes(docs)
-    kept = materialize(classes.where("doc_id = component_id or doc_id is null").select(F.col("doc_id").alias("kept")).distinct(), "kept")
+    with scratch() as made:
+        ids = jaccard.classes(docs).where("doc_id is not null").groupBy("doc_id").agg(F.bool_or(F.col("doc_id") == F.col("component_id")).alias("stays"), F.count("*").alias("n"))
+        odd = materialize(ids.where("not stays or n > 1"), "odd")
+        made.remove(odd)
+    # Few documents are left out, so their ids are sent to the texts and not the texts shuffled.
+    out = odd.where("not stays").select("doc_id")
+    n = odd.agg(F.count_if(~F.col("stays")), F.count_if("stays")).first()
+    found = docs.select(*COLUMNS).join(F.broadcast(out) if n[0] <= SENT_IDS else out, "doc_id", "left_anti")
     # Of rows repeated with their doc_id, one stays.
-    found = docs.select(*COLUMNS).join(kept, F.col("doc_id").eqNullSafe(F.col("kept")), "left_semi")
-    repeated = materialize(docs.groupBy("doc_id").count().where("count > 1").select("doc_id"), "repeated")
-    if repeated.isEmpty():
+    repeated = odd.where("stays").select("doc_id")
+    if not n[1]:
         return found
     once = found.join(repeated, "doc_id", "left_semi").dropDuplicates(["doc_id", "text"])
     return found.join(repeated, "doc_id", "left_anti").unionByName(once)

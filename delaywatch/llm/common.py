@@ -8,7 +8,7 @@ import gc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import discard, materialize, new_path, shared_dir, ship  # noqa: F401  used by the operators through this module
+from ..session import discard, materialize, new_path, scratch, shared_dir, ship  # noqa: F401  used by the operators through this module
 
 #: Words of the contracts: maximal runs of characters other than space, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"

@@ -9,7 +9,7 @@ import xxhash
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from .common import connected_components, discard, materialize, memory_of, release
+from .common import connected_components, discard, ease, materialize, memory_of, release
 
 LOWER = bytes(range(65)) + bytes(range(97, 123)) + bytes(range(91, 256))
 #: Tokens that a range of the token index holds on average.
@@ -317,18 +317,21 @@ def classes(docs: DataFrame, words: int = 5, percent: int = 75, key: str = "doc_
                 n, missing = np.frombuffer(c[: 4 * len(k)], "<u4").astype(np.int64), np.frombuffer(c[4 * len(k) :], "u1")
                 yield pd.DataFrame({"k": pd.arrays.IntegerArray(k.copy(), missing.astype(bool)), "whole": w, "n": n})
 
-    narrow = packed.mapInPandas(unpack, "k long, whole long, n long")
+    narrow = materialize(packed.mapInPandas(unpack, "k long, whole long, n long"), "jaccard-rows")
     kind0 = raw.where("kind = 0").select("range", "task", "a", "b", "c")
     shared = kind0.groupBy("range").applyInPandas(shared_tokens, "task int, range long, a binary, b binary, c binary")
     texts = raw.where("kind = 1").select("task", F.lit(-1).cast("long").alias("range"), "a", "b", "c", F.lit(1).alias("kind"))
     alive = shared.select("task", "range", "a", "b", "c", F.lit(0).alias("kind")).union(texts).groupBy("task").applyInPandas(survivors(percent, bits), "whole long, n long, tokens binary, df binary")
     alive = alive.groupBy("whole", "n").agg(F.first("tokens").alias("tokens"), F.max("df").alias("df"))
     alive = materialize(alive.withColumn("v", F.xxhash64("whole", "n")), "jaccard-alive")
+    discard(raw)
+    ease(spark)  # the index and its shuffles go before the prefixes come
     tokens = materialize(alive.select("v", "n", "tokens", "df").mapInPandas(prefixes(percent), "o int, t long, v long"), "jaccard-prefix")
     hubs = tokens.groupBy("o", "t").agg(F.min("v").alias("m"), F.count("*").alias("c")).where("c > 1")
     star = tokens.join(hubs.select("o", "t", "m"), ["o", "t"]).where("v <> m").select(F.struct("o", F.col("v").alias("x")).alias("a"), F.struct("o", F.col("m").alias("x")).alias("b")).distinct()
     by_order = connected_components(star).select(F.col("v.o").alias("o"), F.col("v.x").alias("v"), F.col("root.x").alias("r"))
     discard(tokens)
+    ease(spark)
     # A partner is in the same group under every order, so only texts that have a group in each of them go on.
     groups = by_order.groupBy("v").agg(F.count("*").alias("c"), F.sort_array(F.collect_list(F.struct("o", "r"))).alias("rs")).where(F.col("c") == ORDERS).select("v", F.xxhash64("rs").alias("g"))
     groups = materialize(alive.select("v", "n").join(groups, "v"), "jaccard-groups")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import math
+import pickle
 import re
 from collections import Counter
 from collections.abc import Iterable, Iterator
@@ -25,13 +26,28 @@ WINDOW = 64
 TOPS = (3, 8)
 
 
+class Stored:
+    """A dictionary that is unpacked where it is first looked up: in tasks, not in the driver that hands it on."""
+
+    def __init__(self, packed: bytes):
+        self.packed = packed
+
+    def __getstate__(self) -> dict:
+        return {"packed": self.packed}
+
+    def get(self, key: str, default: float | None = None) -> float | None:
+        if "held" not in self.__dict__:
+            self.held = pickle.loads(self.packed)
+        return self.held.get(key, default)
+
+
 @dataclass
 class Model:
     """order: letters of a gram. gram, context: log ratio toxic : ordinary. weights, offset: of the logistic curve."""
 
     order: int
-    gram: dict[str, float]
-    context: dict[str, float]
+    gram: dict[str, float] | Stored
+    context: dict[str, float] | Stored
     weights: tuple[float, ...] = (0.0,) * (3 + len(TOPS))
     offset: float = 0.0
     ease: float = 8.0
@@ -169,9 +185,10 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     """Fit on at most `per_class` labelled rows of each class (documented bound; chosen by hash of the key).
 
     Rows whose key has remainder 1 (see held_out) are never used. One row in `calibrate`, by hash, isn't counted but
-    used for the curve that turns the differences into a score. Words are counted over whole texts by Spark; the driver
-    gets the words of the bounded sample. Labels other than 0 and 1, null keys and null texts are left out; a key that
-    is labelled twice counts by its larger label. Without both classes nothing is toxic."""
+    used for the curve that turns the differences into a score. Words are counted over whole texts by Spark; one
+    task estimates the model from the words of the bounded sample, and the driver holds it packed only. Labels other than
+    0 and 1, null keys and null texts are left out; a key that is labelled twice counts by its larger label. Without both
+    classes nothing is toxic."""
     y = labels.select(F.col(key).alias("k"), F.col(label).cast("int").alias("y")).where("k is not null and y in (0, 1)").groupBy("k").agg(F.max("y").alias("y")).where(~held_out("k"))
     order = F.xxhash64("k", F.lit("sample"))
     chosen = [y.where(F.col("y") == c).orderBy(order, "k").limit(per_class) for c in (0, 1)]
@@ -179,10 +196,22 @@ def train(docs: DataFrame, labels: DataFrame, per_class: int = 8192, calibrate:
     rows = docs.select(F.col(key).alias("k"), F.col(text).alias("x")).where("x is not null").join(F.broadcast(chosen), "k")  # 2 * per_class rows at most
     part = F.pmod(F.xxhash64("k", F.lit("part")), F.lit(calibrate)) == 0
     spread = F.split(F.lower("x"), r"[^\p{L}\p{N}]+")
-    counts = rows.where(~part).select("y", F.explode(spread).alias("w")).where("w <> ''").groupBy("w").agg(F.sum(1 - F.col("y")).alias("a"), F.sum("y").alias("b")).toArrow()
-    model = estimate(zip(*(counts[c].to_pylist() for c in ("w", "a", "b"))))
-    del counts
-    release()
+    counts = rows.where(~part).select("y", F.explode(spread).alias("w")).where("w <> ''").groupBy("w").agg(F.sum(1 - F.col("y")).alias("a"), F.sum("y").alias("b"))
+
+    def estimated(batches: Iterator) -> Iterator:
+        import pandas as pd
+
+        memory_of("toxicity")
+        m = estimate(row for b in batches for row in zip(b["w"], b["a"].tolist(), b["b"].tolist()))
+        packed = [pickle.dumps(x) for x in (m.gram, m.context)]
+        order = m.order
+        del m
+        release()
+        yield pd.DataFrame({"n": [order], "gram": [packed[0]], "context": [packed[1]]})
+
+    got = counts.repartition(1).mapInPandas(estimated, "n int, gram binary, context binary").first()
+    model = Model(got["n"], Stored(bytes(got["gram"])), Stored(bytes(got["context"]))) if got else estimate([])
+    del got
     shared = docs.sparkSession.sparkContext.broadcast(model)
 
     def features(batches: Iterator) -> Iterator:

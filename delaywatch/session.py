@@ -7,11 +7,14 @@ import shutil
 import tempfile
 import uuid
 import zipfile
+from collections.abc import Iterator
+from contextlib import contextmanager
 from pathlib import Path
 
 from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
+_written: list[list[DataFrame]] = []
 
 
 def ship(spark: SparkSession) -> None:
@@ -54,9 +57,23 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     df.write.parquet(path)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out.stored_at = path
+    if _written:
+        _written[-1].append(out)
     return out
 
 
+@contextmanager
+def scratch() -> Iterator[list[DataFrame]]:
+    """What materialize() writes inside is deleted at the end, but for what the caller takes off the list."""
+    made: list[DataFrame] = []
+    _written.append(made)
+    try:
+        yield made
+    finally:
+        _written.remove(made)
+        discard(*made)
+
+
 def discard(*tables: DataFrame) -> None:
     """Delete what materialize() wrote, once nothing that is still to run reads it."""
     for df in tables:
