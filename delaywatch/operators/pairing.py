@@ -78,12 +78,17 @@ def pair_rows(step: np.ndarray, sensor: np.ndarray, t: np.ndarray, pairing: str,
         at = to
 
 
-def _pair(table: pa.Table, pairing: str, max_delay_us: int | None, classes: bool) -> Iterator[pa.RecordBatch]:
+def _pair(table: pa.Table, pairing: str, max_delay_us: int | None, classes: bool, together: bool) -> Iterator[pa.RecordBatch]:
     table = table.combine_chunks()
     grp, step, sensor, seq = (table.column(c).combine_chunks() for c in ("grp", "step", "sensor", "edge_seq"))
     g, s, sn = grp.dictionary_encode(), step.dictionary_encode(), sensor.dictionary_encode()
     gi, si = (np.asarray(x.indices) for x in (g, s))
     number = np.cumsum(np.r_[False, (gi[1:] != gi[:-1]) | (si[1:] != si[:-1])])
+    order = np.lexsort((seq.to_numpy(), table.column("t_us").to_numpy(), number)) if together else None
+    if order is not None and (order[1:] < order[:-1]).any():
+        table = table.take(pa.array(order))
+        grp, step, sensor, seq = (table.column(c).combine_chunks() for c in ("grp", "step", "sensor", "edge_seq"))
+        sn, number = sensor.dictionary_encode(), number[order]
     t, of = table.column("t_us").to_numpy(), np.asarray(sn.indices)
     for x, y, nth in pair_rows(number, of, t, pairing, max_delay_us, classes):
         cols = [grp.take(pa.array(y)), sn.dictionary.take(pa.array(of[x])), sn.dictionary.take(pa.array(of[y])), step.take(pa.array(y)), pa.array(t[x]), pa.array(t[y]), seq.take(pa.array(y)), pa.array(nth.astype(np.int32))]
@@ -118,14 +123,16 @@ def _run(*how) -> Callable[[Iterator], Iterator]:
     return run
 
 
-def pair_steps(e: DataFrame, pairing: str = "last_a", max_delay_us: int | None = None, classes: bool = True) -> DataFrame:
+def pair_steps(e: DataFrame, pairing: str = "last_a", max_delay_us: int | None = None, classes: bool = True, together: bool = False) -> DataFrame:
     """Delays (grp, a, b, step, ta_us, tb_us, seq, class_id) between the edges of different sensors in a step.
 
     Edges without group, sensor, step or time pair with none. They are dealt and sorted once, before they become pairs,
     so neither a shuffle nor a sort ever holds more rows than there are edges. A task holds the edges of one step, and
-    the candidates of one of its sensors as B."""
+    the candidates of one of its sensors as B. together: the edges of each step, in any order, already lie next to each
+    other in one task, as where they come from rows dealt by step; then they aren't shuffled, nor sorted but within
+    steps. Their edge_seq is then a number without nulls."""
     e = e.select("grp", "step", "sensor", F.col("t_us").cast("long"), "edge_seq").where("grp is not null and step is not null and sensor is not null and t_us is not null")
     f = {x.name: x.dataType for x in e.schema}
     kinds = {"grp": f["grp"], "a": f["sensor"], "b": f["sensor"], "step": f["step"], "ta_us": f["t_us"], "tb_us": f["t_us"], "seq": f["edge_seq"], "class_id": IntegerType()}
-    dealt = e.repartition("grp", "step").sortWithinPartitions("grp", "step", "t_us", "edge_seq")
-    return dealt.mapInArrow(_run(pairing, max_delay_us, classes), StructType([StructField(k, v) for k, v in kinds.items()]))
+    dealt = e if together else e.repartition("grp", "step").sortWithinPartitions("grp", "step", "t_us", "edge_seq")
+    return dealt.mapInArrow(_run(pairing, max_delay_us, classes, together), StructType([StructField(k, v) for k, v in kinds.items()]))

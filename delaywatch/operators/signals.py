@@ -110,7 +110,7 @@ def _roles(e: DataFrame, pairs: DataFrame) -> DataFrame:
     return as_a.unionByName(as_b)
 
 
-def correlate(e: DataFrame, pairs: DataFrame | None = None, pairing: str = "last_a", window: str = "step", max_delay_us: int | None = None, classes: bool = True) -> DataFrame:
+def correlate(e: DataFrame, pairs: DataFrame | None = None, pairing: str = "last_a", window: str = "step", max_delay_us: int | None = None, classes: bool = True, together: bool = False) -> DataFrame:
     """Delays (grp, a, b, step, ta_us, tb_us, class_id, delay_s, seq) from an edge of A to a later edge of B, of the given
     pairs of different sensors, or of every pair of a group.
 
@@ -120,11 +120,11 @@ def correlate(e: DataFrame, pairs: DataFrame | None = None, pairing: str = "last
     class_id numbers the correlations of a pair within a step (until_next: within the window of the A edge), by
     time of B, then of A. Within steps the edges are dealt by step and paired there (pair_steps). Otherwise as-of pairing is a
     window over the rows of a pair, whose exchange serves the class numbers too. The pairs are broadcast only if Spark
-    finds them small."""
+    finds them small. together: the edges of a step already lie next to each other in one task."""
     if pairing == "all_b" and window != "step":
         raise ValueError("all_b needs steps")
     if window == "step":
-        d = pair_steps(e, pairing, max_delay_us, classes)
+        d = pair_steps(e, pairing, max_delay_us, classes, together)
         if pairs is not None:
             d = d.join(pairs.select(*PAIR), list(PAIR), "left_semi")
         d = d.select(*PAIR, "step", "ta_us", "tb_us", "seq", "class_id")

@@ -6,7 +6,7 @@ import random
 import numpy as np
 import pytest
 
-from delaywatch import registry
+from delaywatch import fixtures as fx, registry
 from delaywatch.operators import pairing
 from delaywatch.operators import signals as sg
 
@@ -71,3 +71,14 @@ def test_given_pairs_only(spark):
 def test_only_edges_are_shuffled(spark, name):
     plan = registry.QUERIES[name](spark, SF)._jdf.queryExecution().executedPlan().toString()
     assert plan.count("Exchange") == 1 and "Join" not in plan and "Window" not in plan
+
+
+@pytest.mark.parametrize("kind", ["double", "mixed"])
+def test_steps_that_lie_together(spark, kind):
+    columns = ["grp", "a", "b", "step", "ta_us", "tb_us", "seq", "class_id"]
+    want = sg.correlate(fx.machine(spark, SF, kind)).select(*columns)
+    d = sg.correlate(fx.machine(spark, SF, kind, together=True), together=True)
+    assert sorted(map(tuple, d.select(*columns).collect())) == sorted(map(tuple, want.collect()))
+    # Events are dealt, not the edges made of them.
+    plan = d._jdf.queryExecution().optimizedPlan().toString()
+    assert plan.count("Repartition") == 1 and "Generate" not in plan.split("Repartition")[1] and "Generate" in plan.split("Repartition")[0]
