@@ -8,7 +8,7 @@ import gc
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from ..session import discard, materialize, new_path, scratch, shared_dir, ship  # noqa: F401  used by the operators through this module
+from ..session import discard, materialize, new_path, scratch, shared_dir, ship, trim  # noqa: F401  used by the operators through this module
 
 #: Words of the contracts: maximal runs of characters other than space, tab, line feed, vertical tab, form feed, return.
 WORD = r"[^\x20\x09-\x0D]+"
@@ -47,10 +47,11 @@ def release() -> None:
 
 def ease(spark: SparkSession) -> None:
     """Give back what finished operators left in the driver: freed Python memory; in the JVM, garbage and the classes
-    generated for plans that are done, after which Spark also drops their shuffles and broadcasts. For chains of
-    operators in one application; Spark does the same by itself, but every half hour only."""
+    generated for plans that are done, after which Spark also drops their shuffles and broadcasts, and native memory. For
+    chains of operators in one application; Spark collects garbage by itself, but every half hour only."""
     release()
     spark.sparkContext._jvm.System.gc()
+    trim(spark)
 
 
 def connected_components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:

@@ -11,6 +11,7 @@ from collections.abc import Iterator
 from contextlib import contextmanager
 from pathlib import Path
 
+from py4j.protocol import Py4JJavaError
 from pyspark.sql import DataFrame, SparkSession
 
 _shipped: set[str] = set()
@@ -51,10 +52,30 @@ def new_path(spark: SparkSession, tag: str) -> str:
     return path
 
 
+def trim(spark: SparkSession) -> bool:
+    """Make the driver's JVM give back native memory that it has freed: its C library keeps what compiling generated code
+    took, which adds up over many plans. Whether the JVM can: only those with glibc, from 17.0.9 on."""
+    sc = spark.sparkContext
+    jvm = sc._jvm
+    java = jvm.java.lang
+    given = [jvm.javax.management.ObjectName("com.sun.management:type=DiagnosticCommand"), "systemTrimNativeHeap", None, None]
+    args = sc._gateway.new_array(java.Object, len(given))
+    for i, x in enumerate(given):
+        args[i] = x
+    # By the interface: the bean's own class isn't open to callers.
+    invoke = next(m for m in java.Class.forName("javax.management.MBeanServer").getMethods() if m.getName() == "invoke")
+    try:
+        invoke.invoke(java.management.ManagementFactory.getPlatformMBeanServer(), args)
+    except Py4JJavaError:
+        return False
+    return True
+
+
 def materialize(df: DataFrame, tag: str) -> DataFrame:
     """Cut lineage: write to the shared folder and read back; lost executors don't lose it."""
     path = new_path(df.sparkSession, tag)
     df.write.parquet(path)
+    trim(df.sparkSession)
     out = df.sparkSession.read.schema(df.schema).parquet(path)
     out.stored_at = path
     if _written:
