@@ -13,6 +13,7 @@ from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ..session import discard, materialize
+from .pairing import unpack
 from .signals import PAIR
 
 CLASS = (*PAIR, "class_id")
@@ -159,6 +160,45 @@ def cluster_sizes(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
     return d.mapInPandas(run, "grp string, a string, b string, class_id int, mc_id int, m long")
 
 
+def in_order(parts: Iterator[tuple[int, tuple]]) -> Iterator[np.ndarray]:
+    """(tb, ta, seq) of one class as rows of three, in order, from sorted parts in order of their least tb. What lies
+    before the next part's least is final; only parts that overlap in time are held together."""
+    held = np.zeros((3, 0), np.int64)
+    for low, part in parts:
+        to = np.searchsorted(held[0], low)
+        if to:
+            yield held[:, :to]
+        rest = held[:, to:]
+        held = np.concatenate([rest, np.stack(part)], axis=1)
+        if rest.shape[1]:
+            held = held[:, np.lexsort(held[::-1])]
+    yield held
+
+
+def cluster_sizes_packed(packed: DataFrame, rule: Rule = Rule()) -> DataFrame:
+    """cluster_sizes() of the delays that packed_steps() packs, so that a delay takes a few bytes of the shuffle. Parts of
+    a class that overlap in time are held together, so steps should come roughly in order of time."""
+
+    def run(batches: Iterator) -> Iterator:
+        from itertools import groupby
+
+        rows = (r for b in batches for r in b.itertuples(index=False))
+        for key, own in groupby(rows, key=lambda r: (r.grp, r.a, r.b, r.class_id)):
+            fold, n = Fold(rule), Counter()
+            for tb, ta, _ in in_order((r.low, unpack(r.tb, r.delay, r.seq)) for r in own):
+                x = ((tb - ta) / 1e6).tolist()
+                if rule.lam:
+                    n.update(fold.put(t, v)[0] for t, v in zip(tb.tolist(), x))
+                else:
+                    fold.count(x, n)
+            yield pd.DataFrame([(*key, *im) for im in n.items()], columns=[*MC, "m"])
+
+    # So many partitions even if they are small: a byte stands for much work.
+    parts = max(1, int(packed.sparkSession.conf.get("spark.sql.shuffle.partitions")))
+    d = packed.repartition(parts, *CLASS).sortWithinPartitions(*CLASS, "low")
+    return d.mapInPandas(run, "grp string, a string, b string, class_id int, mc_id int, m long")
+
+
 def cluster_native(delays: DataFrame, rule: Rule = Rule()) -> DataFrame:
     """The same by Catalyst expressions alone: an aggregate over the sorted points of a class. For classes that fit a
     row; cluster_delays() takes the one it is asked for. Points are folded in chunks, so that what grows by a point at a

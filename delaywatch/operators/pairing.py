@@ -8,10 +8,12 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
-from pyspark.sql.types import IntegerType, StructField, StructType
+from pyspark.sql.types import BinaryType, IntegerType, LongType, StructField, StructType
 
 #: Candidates that are tried at a time; a piece ends after the edges of a sensor in a step.
 PIECE = 200_000
+#: Delays that a task gathers before it packs them by class.
+GATHERED = 2_000_000
 
 
 def spread(counts: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -136,3 +138,78 @@ def pair_steps(e: DataFrame, pairing: str = "last_a", max_delay_us: int | None =
     kinds = {"grp": f["grp"], "a": f["sensor"], "b": f["sensor"], "step": f["step"], "ta_us": f["t_us"], "tb_us": f["t_us"], "seq": f["edge_seq"], "class_id": IntegerType()}
     dealt = e if together else e.repartition("grp", "step").sortWithinPartitions("grp", "step", "t_us", "edge_seq")
     return dealt.mapInArrow(_run(pairing, max_delay_us, classes, together), StructType([StructField(k, v) for k, v in kinds.items()]))
+
+
+def squeeze(v: np.ndarray) -> bytes:
+    """Whole numbers, compressed: the different ones and their places among them if 65,536 at most differ."""
+    values, code = np.unique(v, return_inverse=True)
+    few = len(values) <= 1 << 16
+    code = code.astype("u1" if len(values) <= 256 else "<u2") if few else v.astype("<i8")
+    # Byte by byte: all first bytes, then all second ones.
+    planes = code.reshape(-1, 1).view("u1").T.tobytes()
+    raw = np.array([len(v), len(values) if few else 0], "<i8").tobytes() + (values.astype("<i8").tobytes() if few else b"") + planes
+    return len(raw).to_bytes(8, "little") + pa.compress(raw, codec="zstd", asbytes=True)
+
+
+def unsqueeze(data: bytes) -> np.ndarray:
+    raw = pa.decompress(data[8:], int.from_bytes(data[:8], "little"), codec="zstd", asbytes=True)
+    n, k = np.frombuffer(raw, "<i8", 2)
+    values, planes = np.frombuffer(raw, "<i8", k, 16), np.frombuffer(raw, "u1", offset=16 + 8 * k)
+    kind = np.dtype("u1" if 0 < k <= 256 else "<u2" if k else "<i8")
+    code = np.ascontiguousarray(planes.reshape(kind.itemsize, n).T).reshape(-1).view(kind)
+    return values[code] if k else code
+
+
+def pack(tb: np.ndarray, ta: np.ndarray, seq: np.ndarray) -> list[bytes]:
+    """Times and numbers of a class's delays, sorted."""
+    return [squeeze(np.diff(tb, prepend=0)), squeeze(tb - ta), squeeze(np.diff(seq, prepend=0))]
+
+
+def unpack(b: bytes, delay: bytes, seq: bytes) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    tb = np.cumsum(unsqueeze(b))
+    return tb, tb - unsqueeze(delay), np.cumsum(unsqueeze(seq))
+
+
+def _packed(run: Callable[[Iterator], Iterator]) -> Callable[[Iterator], Iterator]:
+    def flush(held: list[pa.RecordBatch]) -> pa.RecordBatch:
+        t = pa.Table.from_batches(held).combine_chunks()
+        keys = [t.column(c).combine_chunks().dictionary_encode() for c in ("grp", "a", "b")]
+        nth, tb, ta, seq = (t.column(c).to_numpy().astype(np.int64) for c in ("class_id", "tb_us", "ta_us", "seq"))
+        of = np.zeros(len(nth), np.int64)
+        for k in keys:
+            of = of * len(k.dictionary) + np.asarray(k.indices)
+        of = of * (int(nth.max()) + 1) + nth
+        order = np.argsort(of.astype(np.uint16) if of.max() < 1 << 16 else of, kind="stable")
+        first = np.flatnonzero(np.r_[True, np.diff(of[order]) != 0])
+        low, data = [], []
+        for i, j in zip(first, np.r_[first[1:], len(of)]):
+            o = order[i:j]
+            if (np.diff(tb[o]) <= 0).any():
+                o = o[np.lexsort((seq[o], ta[o], tb[o]))]
+            low.append(tb[o[0]])
+            data.append(pack(tb[o], ta[o], seq[o]))
+        at = pa.array(order[first])
+        cols = [t.column(c).combine_chunks().take(at) for c in ("grp", "a", "b", "class_id")]
+        return pa.RecordBatch.from_arrays([*cols, pa.array(low, pa.int64()), *(pa.array(x, pa.binary()) for x in zip(*data))], ["grp", "a", "b", "class_id", "low", "tb", "delay", "seq"])
+
+    def packed(batches: Iterator) -> Iterator:
+        held, n = [], 0
+        for b in run(batches):
+            held.append(b)
+            n += b.num_rows
+            if n >= GATHERED:
+                yield flush(held)
+                held, n = [], 0
+        if n:
+            yield flush(held)
+
+    return packed
+
+
+def packed_steps(e: DataFrame, pairing: str = "last_a", max_delay_us: int | None = None, classes: bool = True) -> DataFrame:
+    """The delays of pair_steps(together=True), packed where they are made: (grp, a, b, class_id, low, tb, delay, seq), a row
+    for each class of some two million delays of a task, `low` its least tb_us. unpack() has them in order of time, then seq."""
+    e = e.select("grp", "step", "sensor", F.col("t_us").cast("long"), F.col("edge_seq").cast("long")).where("grp is not null and step is not null and sensor is not null and t_us is not null")
+    f = {x.name: x.dataType for x in e.schema}
+    kinds = {"grp": f["grp"], "a": f["sensor"], "b": f["sensor"], "class_id": IntegerType(), "low": LongType(), "tb": BinaryType(), "delay": BinaryType(), "seq": BinaryType()}
+    return e.mapInArrow(_packed(_run(pairing, max_delay_us, classes, True)), StructType([StructField(k, v) for k, v in kinds.items()]))

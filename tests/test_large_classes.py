@@ -2,10 +2,12 @@
 
 import random
 
+import numpy as np
 from pyspark.sql import functions as F
 
 from delaywatch import fixtures as fx, registry
 from delaywatch.operators import clusters as cl
+from delaywatch.operators import pairing
 from delaywatch.operators import selection as sel
 from delaywatch.operators import signals as sg
 
@@ -53,3 +55,41 @@ def test_kmeans_pairs_edges_once_a_result(spark):
     assert d._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 1
     got = d.groupBy("delay_s", "mc_id", "center").count().orderBy("delay_s").collect()
     assert [(r.delay_s, r.mc_id, r["count"]) for r in got] == [(5e-06, 1, 30), (5e-05, 2, 10)] and all(abs(r.center - r.delay_s) < 1e-12 for r in got)
+
+
+def test_squeezed_numbers_come_back():
+    draw = np.random.default_rng(1)
+    for v in (np.zeros(0, np.int64), np.array([-5]), draw.integers(0, 9, 1000), draw.integers(-300, 300, 5000), draw.integers(-(1 << 62), 1 << 62, 70_000)):
+        assert np.array_equal(pairing.unsqueeze(pairing.squeeze(v)), v)
+
+
+def test_packed_delays_give_the_same_sizes(spark, monkeypatch):
+    # Steps overlap in time, lie in any order and have repeated times, so parts must be merged.
+    draw = random.Random(8)
+    rows = [("g", i, s, draw.randint(0, 60) * 1_000_000, i) for i in range(80) for s in "pqqr"]
+    e = spark.createDataFrame(rows, "grp string, step long, sensor string, t_us long, edge_seq long").repartition(3, "step").sortWithinPartitions("step")
+    key = ["grp", "a", "b", "class_id", "mc_id", "m"]
+    for gathered in (20, pairing.GATHERED):
+        # Steps of few edges a batch, so that a task packs often.
+        monkeypatch.setattr(pairing, "PIECE", 30)
+        monkeypatch.setattr(pairing, "GATHERED", gathered)
+        for rule in (cl.Rule(), cl.Rule(boundary="distance"), cl.Rule(lam=1e3)):
+            want = cl.cluster_sizes(sg.correlate(e, together=True), rule)
+            got = cl.cluster_sizes_packed(pairing.packed_steps(e), rule)
+            assert sorted(map(tuple, got.select(*key).collect())) == sorted(map(tuple, want.select(*key).collect()))
+    assert cl.cluster_sizes_packed(pairing.packed_steps(e.limit(0))).count() == 0
+
+
+def test_parts_that_overlap_are_merged():
+    draw = np.random.default_rng(6)
+    rows = draw.integers(0, 50, (3, 300))
+    parts = [rows[:, i : i + 40] for i in range(0, 300, 40)]
+    parts = sorted((x[:, np.lexsort(x[::-1])] for x in parts), key=lambda x: x[0, 0])
+    got = np.concatenate(list(cl.in_order((x[0, 0], tuple(x)) for x in parts)), axis=1)
+    assert np.array_equal(got, rows[:, np.lexsort(rows[::-1])])
+
+
+def test_selection_shuffles_packed_delays(spark):
+    for name in ("selection_score", "selection_sweep_mixed", "selection_sweep_ordered"):
+        plan = registry.QUERIES[name](spark, "/root/testdata/sf0.001")._jdf.queryExecution().optimizedPlan().toString()
+        assert plan.count("MapInArrow") == 1 and "delay_s" not in plan
