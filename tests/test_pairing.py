@@ -5,6 +5,7 @@ import random
 
 import numpy as np
 import pytest
+from pyspark.sql import functions as F
 
 from delaywatch import fixtures as fx, registry
 from delaywatch.operators import pairing
@@ -82,3 +83,14 @@ def test_steps_that_lie_together(spark, kind):
     # Events are dealt, not the edges made of them.
     plan = d._jdf.queryExecution().optimizedPlan().toString()
     assert plan.count("Repartition") == 1 and "Generate" not in plan.split("Repartition")[1] and "Generate" in plan.split("Repartition")[0]
+
+
+def test_tasks_take_ranges_of_steps(spark):
+    before = spark.conf.get("spark.sql.adaptive.enabled")
+    spark.conf.set("spark.sql.adaptive.enabled", "false")  # small partitions stay apart
+    try:
+        d = registry.QUERIES["delays_last_a"](spark, SF).withColumn("p", F.spark_partition_id())
+        ends = sorted(map(tuple, d.groupBy("p").agg(F.min("step"), F.max("step")).select("min(step)", "max(step)").collect()))
+    finally:
+        spark.conf.set("spark.sql.adaptive.enabled", before)
+    assert len(ends) > 1 and all(x[1] < y[0] for x, y in zip(ends, ends[1:]))
