@@ -21,7 +21,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from .common import materialize, memory_of, new_path
-from .cutting import cutter
+from .cutting import Encoder
 
 MAGIC = b"DWIDX1\0\0"
 #: Bits per key left at a level; levels end when no key is left.
@@ -151,8 +151,13 @@ def storage(uri: str):
 
 #: Characters that are encoded at a time (more if one text is longer).
 BATCH_CHARS = 1_000_000
-#: Words that a worker process remembers.
-MEMO = 1_000_000
+#: Words, and words as they stand between spaces, that a worker process remembers.
+MEMO_WORDS, MEMO_RUNS = 600_000, 400_000
+
+
+_SHOWN = [*range(33, 127), *range(161, 173), *range(174, 256)]
+#: Byte-level BPE writes bytes as letters: those that show as the characters of their numbers, the others from U+0100 on.
+LETTERS = {b: 256 + i for i, b in enumerate(sorted(set(range(256)).difference(_SHOWN)))}
 
 
 class Words:
@@ -164,37 +169,39 @@ class Words:
         import os
 
         from tokenizers import Tokenizer
+        from tokenizers.models import BPE
+        from tokenizers.pre_tokenizers import ByteLevel
 
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         self.library = Tokenizer.from_file(path)
         self.kind = "<u2" if max(self.library.get_vocab_size(), end_id or 0) < 1 << 16 else "<u4"
-        self.code, self.words = "H" if self.kind == "<u2" else "I", {}
-        self.cut = cutter(pattern) if pattern and self.library.normalizer is None else None
+        self.code = "H" if self.kind == "<u2" else "I"
+        before = self.library.pre_tokenizer
+        plain = isinstance(before, ByteLevel) and not before.add_prefix_space and isinstance(self.library.model, BPE)
+        self.encoder = Encoder(pattern, self.many if plain else self.batch, self.kind, MEMO_WORDS, MEMO_RUNS) if pattern and self.library.normalizer is None else None
         self.added = [t.content for t in self.library.get_added_tokens_decoder().values() if t.content]
         self.end = b"" if end_id is None else np.array([end_id], self.kind).tobytes()
 
     def batch(self, texts: list[str]) -> list[bytes]:
         return [array(self.code, e.ids).tobytes() for e in self.library.encode_batch_fast(texts, add_special_tokens=False)]
 
+    def many(self, words: list[str]) -> list[bytes]:
+        """Words go to the library's model straight away: they are cut already, and only ids are wanted."""
+        tokenize, code, letters = self.library.model.tokenize, self.code, LETTERS
+        return [array(code, [t.id for t in tokenize("\u0120" + w[1:] if w[0] == " " and w.isascii() and w[1:].isalpha() else w.encode().decode("latin-1").translate(letters))]).tobytes() for w in words]
+
     def ids(self, texts: list[str]) -> list[bytes]:
         """Distinct words are encoded once in a batch and remembered while there is room."""
-        if not self.cut:
+        if not self.encoder:
             return self.batch(texts)
         whole = [i for i, x in enumerate(texts) if any(t in x for t in self.added)]
-        if whole:
-            out, rest = [b""] * len(texts), sorted(set(range(len(texts))).difference(whole))
-            for at in (whole, rest):
-                for i, found in zip(at, (self.batch if at is whole else self.ids)([texts[i] for i in at])):
-                    out[i] = found
-            return out
-        known, parts = self.words, list(map(self.cut, texts))
-        need = list(set().union(*parts).difference(known))
-        found = dict(zip(need, self.batch(need)))
-        if len(known) < MEMO:
-            known.update(found)
-            return [b"".join(map(known.__getitem__, p)) for p in parts]
-        get = known.get
-        return [b"".join([get(w) or found[w] for w in p]) for p in parts]
+        if not whole:
+            return self.encoder.encode(texts)
+        out, rest = [b""] * len(texts), sorted(set(range(len(texts))).difference(whole))
+        for at, encode in ((whole, self.batch), (rest, self.encoder.encode)):
+            for i, found in zip(at, encode([texts[i] for i in at])):
+                out[i] = found
+        return out
 
 
 def words_of(*key) -> Words:
